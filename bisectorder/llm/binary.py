@@ -21,6 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -180,7 +181,7 @@ def read_block(payload: bytes, table: Table, from_checkpoint: int = 0):
 
 
 def _writer(vocabulary: str, end: int):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
@@ -211,10 +212,12 @@ def _writer(vocabulary: str, end: int):
             first += done
             seg += 1
             held, n_held = [], 0
-            return pd.DataFrame(rows, columns=["part", "seq", "kind", "seg", "first_token", "n_tokens", "n_docs", "payload"])
+            names = ["part", "seq", "kind", "seg", "first_token", "n_tokens", "n_docs", "payload"]
+            types = [pa.int32(), pa.int64(), pa.int32(), *[pa.int64()] * 4, pa.binary()]
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names)
 
-        for pdf in batches:
-            texts, names = pdf["text"].tolist(), [None if pd.isna(d) else int(d) for d in pdf["doc_id"]]
+        for batch in batches:
+            texts, names = batch.column("text").to_pylist(), batch.column("doc_id").to_pylist()
             for i, j in batches_of(texts):
                 ids, sizes = with_end(*tok.encode(texts[i:j]), end)
                 held.append((names[i:j], sizes, ids))
@@ -233,7 +236,7 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str, end: int, partitio
     src = documents_of(docs)
     n = partitions or max(src.rdd.getNumPartitions(), int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     ordered = src.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "text").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
-    ordered.mapInPandas(_writer(vocabulary, end), FILE_SCHEMA).write.option("compression", "none").parquet(path)
+    ordered.mapInArrow(_writer(vocabulary, end), FILE_SCHEMA).write.option("compression", "none").parquet(path)
 
 
 def _reader(offsets):

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import binary, packing, pii, secrets, sharding, topk, toxicity
+from . import binary, decontamination, jaccard, packing, pii, secrets, sharding, suffixes, topk, toxicity
 from .common import table
 
 
@@ -19,6 +19,10 @@ def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_personal_data(table(spark, sf_dir, "documents"))
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontamination.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -31,6 +35,10 @@ def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return binary.tokens_to_files(table(spark, sf_dir, "documents"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.repeated_passages(table(spark, sf_dir, "documents"))
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
@@ -39,15 +47,22 @@ def op9_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, 5)
 
 
+def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_toxicity": op1_toxicity,
         "op2_personal_data": op2_personal_data,
+        "op3_decontamination": op3_decontamination,
         "op4_sharding": op4_sharding,
         "op5_secrets": op5_secrets,
         "op6_token_files": op6_token_files,
+        "op7_suffix_dedup": op7_suffix_dedup,
         "op8_packing": op8_packing,
         "op9_topk": op9_topk,
+        "op10_near_duplicates": op10_near_duplicates,
     }
 
 

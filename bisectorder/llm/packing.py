@@ -21,7 +21,7 @@ import zlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import documents_of
@@ -101,7 +101,7 @@ def pack_lengths(lengths: list[int], capacity: int) -> list[list[tuple[int, int,
 
 
 def _packer(vocabulary: str, end: int, capacity: int):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         tok = PieceTokenizer(vocabulary, spaces_matter=vocabulary.startswith("byte"))
@@ -109,7 +109,7 @@ def _packer(vocabulary: str, end: int, capacity: int):
         held: list[tuple[list, np.ndarray, np.ndarray]] = []
         n_held = 0
 
-        def flush() -> pd.DataFrame:
+        def flush() -> pa.RecordBatch:
             nonlocal next_id, held, n_held
             names = [d for h in held for d in h[0]]
             sizes = np.concatenate([h[1] for h in held])
@@ -125,11 +125,11 @@ def _packer(vocabulary: str, end: int, capacity: int):
                     offset += n
                 next_id += 1
             held, n_held = [], 0
-            out = pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
-            return out.astype({"doc_id": "Int64"})
+            columns = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
+            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], columns)
 
-        for pdf in batches:
-            texts, names = pdf["text"].tolist(), [None if pd.isna(d) else int(d) for d in pdf["doc_id"]]
+        for batch in batches:
+            texts, names = batch.column("text").to_pylist(), batch.column("doc_id").to_pylist()
             for i, j in batches_of(texts):
                 ids, sizes = with_end(*tok.encode(texts[i:j]), end)
                 held.append((names[i:j], sizes, ids))
@@ -144,6 +144,6 @@ def _packer(vocabulary: str, end: int, capacity: int):
 
 def pack_documents(docs: DataFrame, vocabulary: str = "byte_bpe_50k.json", end: int = 1, capacity: int = 2048) -> DataFrame:
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
-    return documents_of(docs).mapInPandas(
+    return documents_of(docs).mapInArrow(
         _packer(vocabulary, end, capacity), "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     )

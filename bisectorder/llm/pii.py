@@ -25,7 +25,7 @@ import re
 from collections.abc import Iterator
 from functools import lru_cache
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -259,18 +259,19 @@ def _digest(spans: list[tuple[str, int, int]]) -> str:
 
 
 def _finder(shared):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights = shared.value
         nothing = hashlib.sha256(b"").hexdigest()
-        for pdf in batches:
+        for batch in batches:
             rows = []
-            for text in pdf["text"]:
+            for text in batch.column("text").to_pylist():
                 base, every = all_spans(text, weights) if text else ([], [])
                 n = [sum(s[0] == k for s in base) for k in KINDS] if base else [0, 0, 0, 0]
                 rows.append((*n, hashlib.sha256(_digest(base).encode()).hexdigest() if base else nothing, _digest(every) if every else ""))
-            out = pd.DataFrame(rows, columns=[*(f"n_{k}" for k in KINDS), "base_sha256", "spans"])
-            out.insert(0, "doc_id", pdf["doc_id"].to_numpy())
-            yield out
+            columns = list(zip(*rows, strict=True)) if rows else [()] * 6
+            types = [pa.int64()] * 4 + [pa.string()] * 2
+            arrays = [batch.column("doc_id"), *(pa.array(c, t) for c, t in zip(columns, types, strict=True))]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256", "spans"])
 
     return run
 
@@ -282,4 +283,4 @@ def find_personal_data(docs: DataFrame) -> DataFrame:
     narrow = src.select("doc_id", F.when(F.col("text").rlike(TRIGGER), F.col("text")).otherwise("").alias("text"))
     shared = docs.sparkSession.sparkContext.broadcast(trained_weights())
     counts = ", ".join(f"n_{k} long" for k in KINDS)
-    return narrow.mapInPandas(_finder(shared), f"doc_id {dict(src.dtypes)['doc_id']}, {counts}, base_sha256 string, spans string")
+    return narrow.mapInArrow(_finder(shared), f"doc_id {dict(src.dtypes)['doc_id']}, {counts}, base_sha256 string, spans string")

@@ -79,7 +79,7 @@ def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 0, bucket_rows:
     shared = spark.sparkContext.broadcast((rank_of, sizes, columns, plan))
 
     def deal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        ranks, all_sizes, cols, _ = shared.value
+        ranks, all_sizes, cols, places = shared.value
         wanted, at, me = None, 0, -1
         for pdf in batches:
             if not len(pdf):
@@ -92,20 +92,20 @@ def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 0, bucket_rows:
             n = len(pdf)
             pdf = pdf.drop(columns="part")
             pdf["__bucket"] = wanted[at : at + n]
+            spot = [places[b] for b in wanted[at : at + n]]
+            pdf["__shard"] = np.array([s for s, _, _ in spot], np.int32)
+            pdf["__first"] = np.array([f for _, f, _ in spot], np.int64)
             pdf["__from"] = np.int32(me)
             pdf["__rank"] = np.arange(at, at + n, dtype=np.int64)
             at += n
             yield pdf
 
-    schema = StructType([*df.schema.fields]).add("__bucket", IntegerType()).add("__from", IntegerType()).add("__rank", LongType())
+    schema = StructType([*df.schema.fields]).add("__bucket", IntegerType()).add("__shard", IntegerType()).add("__first", LongType()).add("__from", IntegerType()).add("__rank", LongType())
     dealt = fixed.withColumn("part", F.spark_partition_id()).mapInPandas(deal, schema)
-    first = spark.createDataFrame([(b, s, at) for b, (s, at, _) in enumerate(plan)], "b int, s int, first long")
     # a bucket's rows meet here; the order within is a second permutation, by keys that depend on the row's origin only
     w = Window.partitionBy("__bucket").orderBy(F.xxhash64(F.lit(seed), "__from", "__rank"), "__from", "__rank")
     placed = dealt.withColumn("__k", F.row_number().over(w) - 1)
-    return placed.join(F.broadcast(first), placed["__bucket"] == first["b"]).select(
-        *names, F.col("s").alias("shard"), (F.col("first") + F.col("__k")).cast("long").alias("slot")
-    )
+    return placed.select(*names, F.col("__shard").alias("shard"), (F.col("__first") + F.col("__k")).cast("long").alias("slot"))
 
 
 def shard_documents(docs: DataFrame, shards: int = 8, seed: int = 0, carry: tuple[str, ...] = ()) -> DataFrame:

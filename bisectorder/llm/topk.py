@@ -28,7 +28,9 @@ RESOLUTIONS = (4, 16)
 #: Queries handled in one pass over the rows: at most this many are held by a task.
 QUERY_BLOCK = 4096
 #: Candidate rows compared at once with a block of queries.
-ROW_CHUNK = 1024
+ROW_CHUNK = 256
+#: Pairs whose vectors are gathered side by side at once.
+PAIR_SLICE = 2**15
 #: Components below this keep every product and sum of 2**10 of them exact in int64.
 SAFE_COMPONENT = 2**26
 
@@ -56,10 +58,19 @@ def segment_statistics(m: np.ndarray, parts: int) -> np.ndarray:
     return out
 
 
+def paired(q: np.ndarray, x: np.ndarray, qi: np.ndarray, xi: np.ndarray, product) -> np.ndarray:
+    """``product`` of the rows q[qi] and x[xi], in slices of bounded memory."""
+    return np.concatenate([product(q[qi[i : i + PAIR_SLICE]], x[xi[i : i + PAIR_SLICE]]) for i in range(0, len(qi), PAIR_SLICE)])
+
+
+def row_products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
+    return np.einsum("ij,ij->i", q, x)
+
+
 def exact_scores(q: np.ndarray, x: np.ndarray) -> np.ndarray:
     """Row-wise integer inner products."""
     if max(np.abs(q).max(initial=0), np.abs(x).max(initial=0)) < SAFE_COMPONENT:
-        return np.einsum("ij,ij->i", q, x)
+        return row_products(q, x)
     return np.array([sum(int(a) * int(b) for a, b in zip(r, s, strict=True)) for r, s in zip(q, x, strict=True)], dtype=np.int64)
 
 
@@ -81,11 +92,11 @@ class BestOf:
             if not len(qi):
                 return
             fine = segment_statistics(x, p)
-            keep = np.einsum("ij,ij->i", own[qi], fine[xi]) >= floor[qi]
+            keep = paired(own, fine, qi, xi, row_products) >= floor[qi]
             qi, xi = qi[keep], xi[keep]
         if not len(qi):
             return
-        score, cand = exact_scores(self.q[qi], x[xi]), ids[xi]
+        score, cand = paired(self.q, x, qi, xi, exact_scores), ids[xi]
         keep = score >= self.score[qi, -1]
         qi, score, cand = qi[keep], score[keep], cand[keep]
         hit = np.unique(qi)

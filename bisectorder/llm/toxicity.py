@@ -28,7 +28,6 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
@@ -315,37 +314,55 @@ class Scorer:
 
 
 def _score_batches(shared):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
         scorer = Scorer(model) if isinstance(model, Model) else None
-        for pdf in batches:
-            texts, scores = pdf["text"].tolist(), []
-            held = begin = 0
+        for batch in batches:
+            texts = ["" if t is None else t for t in batch.column("text").to_pylist()]
+            scores, held, begin = [], 0, 0
             for i, t in enumerate([*texts, ""]):
                 if i == len(texts) or (held and held + len(t) > 6_000_000):
                     part = texts[begin:i]
                     scores.append(scorer(part) if scorer else np.full(len(part), model))
                     begin, held = i, 0
                 held += len(t)
-            pdf["score"] = np.concatenate(scores) if scores else []
-            yield pdf[["doc_id", "held_out", "score"]]
+            yield batch.append_column(SCORE, pa.array(np.concatenate(scores) if scores else np.empty(0), pa.float64()))
 
     return run
 
 
+#: Name of the added column in rows.
+SCORE = "__toxicity"
+
+
 def held_out(doc_id) -> F.Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def score_toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, held_out, score, predicted for every document."""
+def fitted(docs: DataFrame, labels: DataFrame) -> Model | float:
+    """Model from labelled rows outside the held-out fold."""
     src = documents_of(docs)
     marks = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     marks = marks.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_DOCS)
     rows = src.join(F.broadcast(marks), "doc_id").select("text", "toxic").toPandas()
     rows = rows.sort_values(["text", "toxic"], kind="stable")
-    model = fit(rows["text"].tolist(), rows["toxic"].to_numpy() > 0)
+    return fit(rows["text"].tolist(), rows["toxic"].to_numpy() > 0)
+
+
+def with_scores(docs: DataFrame, model: Model | float) -> DataFrame:
+    """All columns of ``docs`` and the score of its text."""
+    from pyspark.sql.types import DoubleType, StructType
+
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    named = src.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text")
-    scored = named.mapInPandas(_score_batches(shared), f"doc_id {dict(src.dtypes)['doc_id']}, held_out boolean, score double")
-    return scored.withColumn("predicted", (F.col("score") >= THRESHOLD).cast("int"))
+    return docs.mapInArrow(_score_batches(shared), StructType([*docs.schema.fields]).add(SCORE, DoubleType()))
+
+
+def score_toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """doc_id, held_out, score, predicted for every document."""
+    scored = with_scores(docs.select("doc_id", "text"), fitted(docs, labels))
+    return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), F.col(SCORE).alias("score"), (F.col(SCORE) >= THRESHOLD).cast("int").alias("predicted"))
+
+
+def keep_clean(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The rows of ``docs`` that are not predicted toxic, unchanged."""
+    return with_scores(docs, fitted(docs, labels)).where(F.col(SCORE) < THRESHOLD).select(docs.columns)
