@@ -182,6 +182,12 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield close(held)
 
 
+def with_shingles(rows: DataFrame) -> DataFrame:
+    """``text`` replaced by ``h``.  Words are a column of their own, so that they are cut once, not for every shingle."""
+    kept = [c for c in rows.columns if c != "text"]
+    return rows.select(*kept, words(F.col("text")).alias("w")).select(*kept, shingle_hashes(F.col("w"), SHINGLE).alias("h"))
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, class_id, n_links for every row of ``docs``."""
     return classes(docs).select("doc_id", "class_id", "n_links")
@@ -191,7 +197,7 @@ def classes(docs: DataFrame) -> DataFrame:
     """The same with ``th``, a hash of the text that tells rows apart, and ``class_key``, which is never null."""
     base = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("th"), F.col("text"))
     kind = dict(docs.dtypes)["doc_id"]
-    hashed = base.select("doc_id", "th", shingle_hashes(words(F.col("text")), SHINGLE).alias("h"))
+    hashed = with_shingles(base.select("doc_id", "th", "text"))
     signed = through_table(hashed.mapInArrow(_sign(prefix_depth()), f"doc_id {kind}, th long, node string, size int, keys array<long>"), "signatures")
     first = F.min(F.struct("th", "doc_id")).alias("first")
     nodes = through_table(signed.groupBy("node").agg(F.count(F.lit(1)).alias("mult"), F.min("doc_id").alias("least"), first, F.max("size").alias("size"), F.first("keys").alias("keys")), "nodes")
@@ -204,7 +210,7 @@ def classes(docs: DataFrame) -> DataFrame:
     wanted = placed.join(nodes.select("node", "mult", "first.th", "first.doc_id"), "node")
     text = base.select(F.col("doc_id").alias("d2"), F.col("th").alias("t2"), "text")
     fetched = wanted.join(text, (F.col("th") == F.col("t2")) & F.col("doc_id").eqNullSafe(F.col("d2")))
-    rows = fetched.select("root", "node", "mult", "block", "blocks", shingle_hashes(words(F.col("text")), SHINGLE).alias("h"))
+    rows = with_shingles(fetched.select("root", "node", "mult", "block", "blocks", "text"))
     spread = rows.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o")).select("root", F.least("block", "o").alias("x"), F.greatest("block", "o").alias("y"), "node", "mult", "block", "h")
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     grouped = spread.repartition(n, "root", "x", "y").sortWithinPartitions("root", "x", "y")
