@@ -2,7 +2,7 @@
 
 Documents are compared with benchmark items through windows of an item's own length.  A
 window without any shingle of the item has similarity 0, so only windows that a
-common shingle aligns are formed.  Their SimHash fingerprints (64 bits, each shingle
+word of a common shingle aligns are formed.  Their SimHash fingerprints (64 bits, each shingle
 counted as often as it occurs) are looked up in a multi-index: the fingerprint is cut
 into BLOCKS blocks, and within RADIUS differing bits at least one block differs in
 RADIUS // BLOCKS bits or fewer, so listing each item's blocks with all values that near
@@ -91,14 +91,33 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARIT
     return out.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", "b.start_word", "b.n_words", (-F.col("b.s")).alias("similarity"))
 
 
+def _seeds(items: DataFrame, k: int, least: float) -> DataFrame:
+    """(word, offset, n): words that align a document with an item.
+
+    A window that is similar enough lacks at most (1 - least) of an item's m shingles, so of any
+    floor((1 - least) * m) + 1 of them it holds one.  Those whose longest word is longest are
+    taken, as long words are rare, and that word stands for the shingle.
+    """
+    longest = lambda i: F.array_min(F.transform(F.sequence(i, i + (k - 1)), lambda j: F.struct((-F.length(F.get("w", j))).alias("len"), j.alias("at"))))
+    ranked = F.array_sort(F.transform(F.sequence(F.lit(0), F.size("w") - k), lambda i: longest(i)))
+    take = F.floor((F.size("w") - (k - 1)) * (1 - least) + 1e-9).cast("int") + 1
+    picked = items.select("n", "w", F.explode(F.slice(ranked, 1, take)).alias("r"))
+    return picked.select(F.get("w", F.col("r.at")).alias("word"), F.col("r.at").alias("offset"), "n").distinct()
+
+
 def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFrame:
-    """Matches with one block of items, all with shingles of k words."""
-    hashed = lambda w: F.transform(F.sequence(F.lit(0), F.size(w) - k), lambda i: F.xxhash64(*[F.get(w, i + j) for j in range(k)]))
-    places = items.select("n", F.posexplode(hashed(F.col("w"))).alias("q", "h")).distinct()
-    seeds = docs.select("doc_id", words(F.col("text")).alias("w")).where(F.size("w") >= k)
-    seeds = seeds.select("doc_id", "w", F.posexplode(hashed(F.col("w"))).alias("p", "h"))
-    start = F.greatest(F.lit(0), F.col("p") - F.col("q"))
-    aligned = seeds.join(F.broadcast(places), "h").select("doc_id", start.alias("start_word"), "n", F.slice("w", start + 1, F.col("n")).alias("ww"))
+    """Matches with one block of items (its size is bounded), all with shingles of k words."""
+    seeds = _seeds(items, k, least)
+    listed = sorted(r["word"] for r in seeds.select("word").distinct().collect())
+    if not listed:
+        listed = [""]
+    cut = docs.select("doc_id", words(F.col("text")).alias("w"))
+    # positions of seed words, found row by row: all other words stay where they are
+    marked = cut.select("doc_id", "w", F.array_compact(F.transform("w", lambda x, i: F.when(x.isin(listed), i))).alias("hits")).where(F.size("hits") > 0)
+    hits = marked.select("doc_id", "w", F.explode("hits").alias("p")).withColumn("word", F.get("w", F.col("p")))
+    start = F.greatest(F.lit(0), F.col("p") - F.col("offset"))
+    aligned = hits.join(F.broadcast(seeds), "word").select("doc_id", start.alias("start_word"), "n", F.slice("w", start + 1, F.col("n")).alias("ww"))
+    aligned = aligned.where(F.size("ww") >= k)
     windows = aligned.groupBy("doc_id", "start_word", "n").agg(F.first("ww").alias("ww"))
     windows = windows.select("doc_id", "start_word", "n", shingle_texts(F.col("ww"), k).alias("s"))
     windows = windows.withColumn("hs", F.transform("s", lambda x: F.xxhash64(x))).withColumn("f", simhash(F.col("hs"))).drop("hs")

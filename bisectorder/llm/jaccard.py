@@ -29,9 +29,9 @@ from pyspark.sql import functions as F
 
 from .common import through_table
 from .graph import components
-from .words import SHINGLE, SIMILARITY, shingle_hashes, words
+from .words import SIMILARITY, shingle_sets, word_hashes, words
 
-TREES, MAX_DEPTH, RECALL, SEED = 32, 8, 0.9999, 11
+TREES, MAX_DEPTH, RECALL, SEED = 24, 8, 0.9999, 11
 #: Nodes of a component compared in one task at most, with as many others.
 BLOCK = 768
 
@@ -49,7 +49,7 @@ def signatures(values: np.ndarray, offsets: np.ndarray, depth: int) -> np.ndarra
     rng = np.random.default_rng(SEED)
     xor = rng.integers(0, 2**32, TREES * depth, dtype=np.uint64).astype(np.uint32)
     odd = rng.integers(0, 2**32, TREES * depth, dtype=np.uint64).astype(np.uint32) | np.uint32(1)
-    x = (values.view(np.uint64) >> np.uint64(32)).astype(np.uint32) ^ values.view(np.uint64).astype(np.uint32)
+    x = (values >> np.uint64(32)).astype(np.uint32)
     begin = offsets[:-1]
     out = np.empty((len(begin), TREES), np.uint64)
     buf = np.empty_like(x)
@@ -58,8 +58,6 @@ def signatures(values: np.ndarray, offsets: np.ndarray, depth: int) -> np.ndarra
         for d in range(t * depth, (t + 1) * depth):
             np.bitwise_xor(x, xor[d], out=buf)
             np.multiply(buf, odd[d], out=buf)
-            np.bitwise_xor(buf, buf >> np.uint32(15), out=buf)
-            np.multiply(buf, np.uint32(0x2C1B3C6D), out=buf)
             low = np.minimum.reduceat(buf, begin)
             key = (key ^ low.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
             key ^= key >> np.uint64(29)
@@ -70,13 +68,10 @@ def signatures(values: np.ndarray, offsets: np.ndarray, depth: int) -> np.ndarra
 def _sign(depth: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo in range(0, batch.num_rows, 2000):
-                part = batch.slice(lo, 2000)
+            for lo in range(0, batch.num_rows, 200):
+                part = batch.slice(lo, 200)
                 lists = part.column("h")
-                values = np.asarray(lists.flatten()).astype(np.int64)
-                ends = np.cumsum(np.asarray(lists.value_lengths()).astype(np.int64))
-                offsets = np.concatenate([[0], ends])
-                sets = [np.unique(values[a:b]) for a, b in zip(offsets, offsets[1:], strict=False)]
+                sets = shingle_sets(np.asarray(lists.flatten()).astype(np.int64), np.asarray(lists.value_lengths()).astype(np.int64))
                 sizes = np.array([len(s) for s in sets])
                 full = np.nonzero(sizes)[0]
                 keys = np.zeros((len(sets), TREES), np.int64)
@@ -160,7 +155,7 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
     def close(held: list[pd.DataFrame]) -> pd.DataFrame:
         g = pd.concat(held, ignore_index=True).drop_duplicates("node")
-        sets = [np.unique(np.asarray(h, np.int64)) for h in g["h"]]
+        sets = [shingle_sets(np.asarray(h, np.int64), np.array([len(h)]))[0] for h in g["h"]]
         names = g["node"].tolist()
         links, forest = compare(names, g["mult"].to_numpy(np.int64), sets, g["block"].to_numpy())
         a = pd.DataFrame({"node": names, "links": links, "other": None})
@@ -182,10 +177,10 @@ def _verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield close(held)
 
 
-def with_shingles(rows: DataFrame) -> DataFrame:
-    """``text`` replaced by ``h``.  Words are a column of their own, so that they are cut once, not for every shingle."""
+def hashed_words(rows: DataFrame) -> DataFrame:
+    """``text`` replaced by the hashes ``h`` of its words."""
     kept = [c for c in rows.columns if c != "text"]
-    return rows.select(*kept, words(F.col("text")).alias("w")).select(*kept, shingle_hashes(F.col("w"), SHINGLE).alias("h"))
+    return rows.select(*kept, words(F.col("text")).alias("w")).select(*kept, word_hashes(F.col("w")).alias("h"))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -197,7 +192,7 @@ def classes(docs: DataFrame) -> DataFrame:
     """The same with ``th``, a hash of the text that tells rows apart, and ``class_key``, which is never null."""
     base = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("th"), F.col("text"))
     kind = dict(docs.dtypes)["doc_id"]
-    hashed = with_shingles(base.select("doc_id", "th", "text"))
+    hashed = hashed_words(base.select("doc_id", "th", "text"))
     signed = through_table(hashed.mapInArrow(_sign(prefix_depth()), f"doc_id {kind}, th long, node string, size int, keys array<long>"), "signatures")
     first = F.min(F.struct("th", "doc_id")).alias("first")
     nodes = through_table(signed.groupBy("node").agg(F.count(F.lit(1)).alias("mult"), F.min("doc_id").alias("least"), first, F.max("size").alias("size"), F.first("keys").alias("keys")), "nodes")
@@ -210,7 +205,7 @@ def classes(docs: DataFrame) -> DataFrame:
     wanted = placed.join(nodes.select("node", "mult", "first.th", "first.doc_id"), "node")
     text = base.select(F.col("doc_id").alias("d2"), F.col("th").alias("t2"), "text")
     fetched = wanted.join(text, (F.col("th") == F.col("t2")) & F.col("doc_id").eqNullSafe(F.col("d2")))
-    rows = with_shingles(fetched.select("root", "node", "mult", "block", "blocks", "text"))
+    rows = hashed_words(fetched.select("root", "node", "mult", "block", "blocks", "text"))
     spread = rows.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("o")).select("root", F.least("block", "o").alias("x"), F.greatest("block", "o").alias("y"), "node", "mult", "block", "h")
     n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     grouped = spread.repartition(n, "root", "x", "y").sortWithinPartitions("root", "x", "y")
