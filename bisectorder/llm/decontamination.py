@@ -38,11 +38,11 @@ ITEM_BLOCK = 5000
 
 def simhash(hashed: Column) -> Column:
     """64 majority bits over the hashes of a shingle multiset (a tie counts as 0)."""
-    bit = lambda b: F.aggregate(hashed, F.lit(0), lambda n, h: n + F.when(F.shiftrightunsigned(h, b) % 2 == 0, 0).otherwise(1))
-    value = F.lit(0).cast("long")
-    for b in range(64):
-        value = value.bitwiseOR(F.when(bit(b) * 2 > F.size(hashed), F.shiftleft(F.lit(1).cast("long"), b)).otherwise(F.lit(0).cast("long")))
-    return value
+    one, none = F.lit(1).cast("long"), F.lit(0).cast("long")
+    set_in = lambda h, b: F.call_function("shiftrightunsigned", h, b).bitwiseAND(one)
+    votes = F.transform(F.sequence(F.lit(0), F.lit(63)), lambda b: F.aggregate(hashed, none, lambda n, h: n + set_in(h, b)))
+    bits = F.transform(votes, lambda v, b: F.when(v * 2 > F.size(hashed), F.call_function("shiftleft", one, b)).otherwise(none))
+    return F.aggregate(bits, none, lambda x, y: x.bitwiseOR(y))
 
 
 def block_value(fingerprint: Column, b: int) -> Column:
