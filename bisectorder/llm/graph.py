@@ -8,9 +8,12 @@ from pyspark.sql import functions as F
 from .common import through_table
 
 
-def _state(edges: DataFrame) -> tuple:
-    r = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-    return tuple(r)
+def _settled(rows: DataFrame) -> bool:
+    """Whether links (a, b) are stars: every a has one b, and no b is an a."""
+    per = rows.groupBy("a").agg(F.count(F.lit(1)).alias("n"))
+    if per.where("n > 1").limit(1).count():
+        return False
+    return not rows.join(rows.select(F.col("a").alias("x")), F.col("b") == F.col("x"), "left_semi").limit(1).count()
 
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -21,20 +24,15 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """
     rows = edges.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     rows = through_table(rows, "links")
-    state = _state(rows)
     for _ in range(max_rounds):
+        if _settled(rows):
+            break
         both = rows.select("a", "b").unionAll(rows.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        large = both.join(least, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
-        large = large.where("a <> b").distinct()
+        large = both.join(least, "a").where((F.col("b") > F.col("a")) & (F.col("b") != F.col("m"))).select(F.col("b").alias("a"), F.col("m").alias("b"))
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(low, "a").select(F.explode(F.array(F.struct(F.col("b").alias("x"), F.col("m").alias("y")), F.struct(F.col("a").alias("x"), F.col("m").alias("y")))).alias("e"))
-        small = small.select(F.col("e.x").alias("a"), F.col("e.y").alias("b")).where("a <> b").distinct()
-        rows = through_table(small, "links")
-        now = _state(rows)
-        if now == state:
-            break
-        state = now
+        rows = through_table(small.select(F.col("e.x").alias("a"), F.col("e.y").alias("b")).where("a <> b").distinct(), "links")
     else:
         raise RuntimeError("components did not settle")
     roots = rows.select("b").distinct().select(F.col("b").alias("node"), F.col("b").alias("root"))

@@ -117,7 +117,7 @@ def shared_counts(sets: list[np.ndarray]) -> np.ndarray:
 
 
 def compare(nodes: list[str], mult: np.ndarray, sets: list[np.ndarray], side: np.ndarray) -> tuple[np.ndarray, list[tuple[str, str]]]:
-    """(weighted links of each node, spanning forest) over pairs of similarity 0.8 or more.
+    """(weighted links of each node, node and first node of its component) over pairs of similarity 0.8 or more.
 
     ``side`` holds the block numbers: with two of them, only pairs across count.
     """
@@ -133,20 +133,17 @@ def compare(nodes: list[str], mult: np.ndarray, sets: list[np.ndarray], side: np
     if side.min() != side.max():
         near &= side[:, None] != side[None, :]
     links = near @ mult
-    parent = list(range(n))
-
-    def find(i: int) -> int:
-        while parent[i] != i:
-            parent[i] = parent[parent[i]]
-            i = parent[i]
-        return i
-
-    for i in range(n):
-        for j in np.nonzero(near[i, :i])[0]:
-            a, b = find(i), find(int(j))
-            if a != b:
-                parent[max(a, b)] = min(a, b)
-                forest.append((nodes[i], nodes[int(j)]))
+    todo = np.ones(n, bool)
+    for i in range(n):  # breadth first, a whole frontier at once
+        if not todo[i]:
+            continue
+        todo[i] = False
+        frontier = np.array([i])
+        while len(frontier):
+            reached = near[frontier].any(axis=0) & todo
+            frontier = np.nonzero(reached)[0]
+            todo[frontier] = False
+            forest += [(nodes[j], nodes[i]) for j in frontier.tolist()]
     return links, forest
 
 
