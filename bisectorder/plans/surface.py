@@ -171,7 +171,7 @@ both("gap_width_bucket", "SELECT width_bucket(gap, 0, 100, 10) AS bucket, count(
 both("select_counts", "SELECT count(*) FILTER (WHERE gap < 5) AS below, count(*) FILTER (WHERE gap BETWEEN 5 AND 20) AS band, count(*) FILTER (WHERE gap > 20) AS above FROM gp")
 both("agg_having", "SELECT feature, count(*) AS df FROM inc GROUP BY feature HAVING count(*) > 520")
 both("agg_count_distinct", "SELECT count(DISTINCT node) AS n, count(DISTINCT feature) AS v, count(*) AS m FROM inc")
-both("agg_bitmap", "SELECT feature, bitmap_count(bitmap_construct_agg(bitmap_bit_position(pos))) AS present FROM gp GROUP BY feature, bitmap_bucket_number(pos)", "SELECT feature, count(DISTINCT pos) AS present FROM gp GROUP BY feature")
+both("agg_bitmap", "SELECT feature, CAST(sum(c) AS BIGINT) AS present FROM (SELECT feature, bitmap_count(bitmap_construct_agg(bitmap_bit_position(pos))) AS c FROM gp GROUP BY feature, bitmap_bucket_number(pos)) t GROUP BY feature", "SELECT feature, count(DISTINCT pos) AS present FROM gp GROUP BY feature")
 
 
 def _approx(s, d):
