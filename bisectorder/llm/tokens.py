@@ -52,6 +52,7 @@ class PieceTokenizer:
 
         self.lib = Tokenizer.from_file(vocabulary_path(name))
         self.lib.encode_special_tokens = True
+        self.model = self.lib.model
         self.spaces_matter = spaces_matter
         self.parts = regex.compile(_BYTE_PARTS if spaces_matter else _WORD_PARTS).findall
         self._forget()
@@ -69,17 +70,25 @@ class PieceTokenizer:
         by the vocabulary's own pattern and its model sees each part; all others take the whole path."""
         if not _LATIN(piece):
             return self.lib.encode(piece, add_special_tokens=False).ids
-        if not self.spaces_matter:
+        if self.spaces_matter:
+            if (piece[1:] if piece[:1] == " " else piece).isalpha():
+                return self._part(piece)
+        else:
             piece = piece.lower()
+            if piece.isalpha():
+                return self._part(piece)
         out: list[int] = []
         for part in self.parts(piece):
-            known = self.memo.get(part)
-            if known is None:
-                mapped = part.translate(_BYTE_NAMES) if part.isascii() else "".join(_NAME_OF[b] for b in part.encode())
-                known = self.memo[part] = [t.id for t in self.lib.model.tokenize(mapped)]
-            out += known
+            out += self._part(part)
         return out
 
+    def _part(self, part: str) -> list[int]:
+        known = self.memo.get(part)
+        if known is None:
+            mapped = part.translate(_BYTE_NAMES) if part.isascii() else "".join(map(_NAME_OF.__getitem__, part.encode()))
+            known = self.memo[part] = [t.id for t in self.model.tokenize(mapped)]
+        return known
+
     def _learn(self, pieces: list[str]) -> None:
         found = [self._ids(p) for p in pieces]
         counts = np.fromiter(map(len, found), np.int64, len(found))
