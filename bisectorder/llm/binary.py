@@ -235,7 +235,8 @@ def write_tokens(docs: DataFrame, path: str, vocabulary: str, end: int, partitio
     """Encode all documents in ascending doc_id order and write the files."""
     src = documents_of(docs)
     n = partitions or max(src.rdd.getNumPartitions(), int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    ordered = src.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "text").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
+    # dealt by doc_id alone: the driver's sample of keys must not hold texts
+    ordered = src.repartitionByRange(n, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
     ordered.mapInArrow(_writer(vocabulary, end), FILE_SCHEMA).write.option("compression", "none").parquet(path)
 
 
