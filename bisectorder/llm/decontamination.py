@@ -92,17 +92,18 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARIT
 
 
 def _seeds(items: DataFrame, k: int, least: float) -> DataFrame:
-    """(word, offset, n): words that align a document with an item.
+    """(word, offset, n, ahead, shingle): words that align a document with an item.
 
     A window that is similar enough lacks at most (1 - least) of an item's m shingles, so of any
     floor((1 - least) * m) + 1 of them it holds one.  Those whose longest word is longest are
-    taken, as long words are rare, and that word stands for the shingle.
+    taken, as long words are rare; that word finds the shingle, which starts ``ahead`` words before it.
     """
     longest = lambda i: F.array_min(F.transform(F.sequence(i, i + (k - 1)), lambda j: F.struct((-F.length(F.get("w", j))).alias("len"), j.alias("at"))))
-    ranked = F.array_sort(F.transform(F.sequence(F.lit(0), F.size("w") - k), lambda i: longest(i)))
+    ranked = F.array_sort(F.transform(F.sequence(F.lit(0), F.size("w") - k), lambda i: F.struct(longest(i).alias("best"), i.alias("from"))))
     take = F.floor((F.size("w") - (k - 1)) * (1 - least) + 1e-9).cast("int") + 1
     picked = items.select("n", "w", F.explode(F.slice(ranked, 1, take)).alias("r"))
-    return picked.select(F.get("w", F.col("r.at")).alias("word"), F.col("r.at").alias("offset"), "n").distinct()
+    at, begin = F.col("r.best.at"), F.col("r.from")
+    return picked.select(F.get("w", at).alias("word"), at.alias("offset"), "n", (at - begin).alias("ahead"), F.array_join(F.slice("w", begin + 1, k), " ").alias("shingle")).distinct()
 
 
 def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFrame:
@@ -113,10 +114,12 @@ def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFra
         listed = [""]
     cut = docs.select("doc_id", words(F.col("text")).alias("w"))
     # positions of seed words, found row by row: all other words stay where they are
-    marked = cut.select("doc_id", "w", F.array_compact(F.transform("w", lambda x, i: F.when(x.isin(listed), i))).alias("hits")).where(F.size("hits") > 0)
-    hits = marked.select("doc_id", "w", F.explode("hits").alias("p")).withColumn("word", F.get("w", F.col("p")))
+    marked = cut.select("doc_id", "w", F.array_compact(F.transform("w", lambda x, i: F.when(x.isin(listed), i))).alias("hits"))
+    # the outer form keeps the optimizer from testing hits, and so cutting words, a second time below
+    hits = marked.select("doc_id", "w", F.explode_outer("hits").alias("p")).where(F.col("p").isNotNull()).withColumn("word", F.get("w", F.col("p")))
     start = F.greatest(F.lit(0), F.col("p") - F.col("offset"))
-    aligned = hits.join(F.broadcast(seeds), "word").select("doc_id", start.alias("start_word"), "n", F.slice("w", start + 1, F.col("n")).alias("ww"))
+    same = (F.col("p") >= F.col("ahead")) & (F.array_join(F.slice("w", F.greatest(F.lit(1), F.col("p") - F.col("ahead") + 1), k), " ") == F.col("shingle"))
+    aligned = hits.join(F.broadcast(seeds), "word").where(same).select("doc_id", start.alias("start_word"), "n", F.slice("w", start + 1, F.col("n")).alias("ww"))
     aligned = aligned.where(F.size("ww") >= k)
     windows = aligned.groupBy("doc_id", "start_word", "n").agg(F.first("ww").alias("ww"))
     windows = windows.select("doc_id", "start_word", "n", shingle_texts(F.col("ww"), k).alias("s"))
