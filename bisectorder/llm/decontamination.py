@@ -28,12 +28,13 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import through_table
 from .words import SHINGLE, SIMILARITY, shingle_texts, words
 
 BLOCKS, RADIUS = 8, 23
 BITS = 64 // BLOCKS
 #: Items broadcast at once.
-ITEM_BLOCK = 5000
+ITEM_BLOCK = 1000
 
 
 def simhash(hashed: Column) -> Column:
@@ -114,7 +115,9 @@ def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFra
         listed = [""]
     cut = docs.select("doc_id", words(F.col("text")).alias("w"))
     # positions of seed words, found row by row: all other words stay where they are
-    marked = cut.select("doc_id", "w", F.array_compact(F.transform("w", lambda x, i: F.when(x.isin(listed), i))).alias("hits"))
+    # which seed words a text has is a hash test of the whole array; only those few are then looked for one by one
+    has = cut.select("doc_id", "w", F.array_intersect("w", F.array(*[F.lit(x) for x in listed])).alias("has"))
+    marked = has.select("doc_id", "w", F.when(F.size("has") > 0, F.array_compact(F.transform("w", lambda x, i: F.when(F.array_contains("has", x), i)))).alias("hits"))
     # the outer form keeps the optimizer from testing hits, and so cutting words, a second time below
     hits = marked.select("doc_id", "w", F.explode_outer("hits").alias("p")).where(F.col("p").isNotNull()).withColumn("word", F.get("w", F.col("p")))
     start = F.greatest(F.lit(0), F.col("p") - F.col("offset"))
@@ -123,21 +126,24 @@ def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFra
     aligned = aligned.where(F.size("ww") >= k)
     windows = aligned.groupBy("doc_id", "start_word", "n").agg(F.first("ww").alias("ww"))
     windows = windows.select("doc_id", "start_word", "n", shingle_texts(F.col("ww"), k).alias("s"))
+    # few windows are left: a table of them is the place to restart from, and spares a second evaluation
     windows = windows.withColumn("hs", F.transform("s", lambda x: F.xxhash64(x))).withColumn("f", simhash(F.col("hs"))).drop("hs")
+    windows = through_table(windows, "windows")
     prints = items.select("item_id", F.col("n").alias("n2"), shingle_texts(F.col("w"), k).alias("s2"))
     prints = prints.withColumn("hs", F.transform("s2", lambda x: F.xxhash64(x))).withColumn("f2", simhash(F.col("hs"))).drop("hs")
+    prints = through_table(prints.withColumn("no", F.monotonically_increasing_id()), "fingerprints")
     masks = F.array(*[F.lit(m) for m in near_masks()])
-    listed = prints.select("*", F.explode(F.array(*[F.struct(F.lit(b).alias("b"), block_value(F.col("f2"), b).alias("v")) for b in range(BLOCKS)])).alias("e"))
-    index = listed.select("item_id", "n2", "s2", "f2", F.col("e.b").alias("b2"), F.explode(F.transform(masks, lambda m: F.col("e.v").bitwiseXOR(m))).alias("v2"))
+    cuts = prints.select("no", "n2", "f2", F.explode(F.array(*[F.struct(F.lit(b).alias("b"), block_value(F.col("f2"), b).alias("v")) for b in range(BLOCKS)])).alias("e"))
+    index = cuts.select("no", "n2", "f2", F.col("e.b").alias("b2"), F.explode(F.transform(masks, lambda m: F.col("e.v").bitwiseXOR(m))).alias("v2"))
     cut = windows.select("*", F.explode(F.array(*[F.struct(F.lit(b).alias("b"), block_value(F.col("f"), b).alias("v")) for b in range(BLOCKS)])).alias("e"))
     differing = F.bit_count(F.col("f").bitwiseXOR(F.col("f2")))
     near = cut.join(F.broadcast(index), (F.col("n") == F.col("n2")) & (F.col("e.b") == F.col("b2")) & (F.col("e.v") == F.col("v2"))).where(differing <= RADIUS)
     # a pair can meet in several blocks: it counts in the first block that is near enough
     per_block = [F.bit_count(block_value(F.col("f").bitwiseXOR(F.col("f2")), b)) <= RADIUS // BLOCKS for b in range(BLOCKS)]
     first = F.coalesce(*[F.when(per_block[b], F.lit(b)) for b in range(BLOCKS)])
+    whole = near.where(F.col("e.b") == first).join(F.broadcast(prints.select("no", "item_id", "s2")), "no")
     return (
-        near.where(F.col("e.b") == first)
-        .select("doc_id", "item_id", "start_word", F.col("n").alias("n_words"), weighted_jaccard(F.col("s"), F.col("s2")).alias("similarity"))
+        whole.select("doc_id", "item_id", "start_word", F.col("n").alias("n_words"), weighted_jaccard(F.col("s"), F.col("s2")).alias("similarity"))
         .where(F.col("similarity") >= least)
     )
 
