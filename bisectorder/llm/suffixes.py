@@ -94,12 +94,10 @@ class Text:
         if n < LENGTH:
             return
         h = gram_hashes(self.data, GRAM)
-        low = sliding(h, WINDOW, np.minimum)  # per window start
-        starts = np.arange(len(low))
         doc_of = np.repeat(np.arange(len(texts)), self.sizes)
-        valid = starts + LENGTH <= self.ends[doc_of[: len(low)]]
-        # the rightmost least string of each valid window is its anchor
-        pos = _rightmost(h, low)
+        pos = _rightmost(h)
+        starts = np.arange(len(pos))
+        valid = starts + LENGTH <= self.ends[doc_of[: len(pos)]]
         pos = np.where(valid, pos, -1)
         change = np.nonzero((pos >= 0) & np.concatenate([[True], pos[1:] != pos[:-1]]))[0]
         stop = np.nonzero((pos >= 0) & np.concatenate([pos[1:] != pos[:-1], [True]]))[0]
@@ -108,23 +106,17 @@ class Text:
         self.doc = doc_of[self.anchor]
 
 
-def _rightmost(h: np.ndarray, low: np.ndarray) -> np.ndarray:
-    """Place of the rightmost string in each window whose hash is the window's least."""
-    n = len(low)
-    out = np.full(n, -1, np.int64)
-    # a string is a candidate if some window around it has its hash as the least one
-    padded = np.concatenate([np.zeros(WINDOW - 1, np.uint64), low, np.zeros(WINDOW - 1, np.uint64)])
-    high = sliding(padded, WINDOW, np.maximum)[: len(h)]
-    cand = np.nonzero(high == h)[0]
-    at = np.searchsorted(cand, np.arange(n) + WINDOW - 1, side="right") - 1
-    todo = np.arange(n)
-    while len(todo):
-        p = cand[at[todo]]
-        good = h[p] == low[todo]
-        out[todo[good]] = p[good]
-        todo = todo[~good]
-        at[todo] -= 1
-    return out
+def _rightmost(h: np.ndarray) -> np.ndarray:
+    """Place of the rightmost string in each window whose hash is the window's least.
+
+    The place, counted backwards, stands in the low bits of the value that is minimised, so
+    that the later of two equal hashes is less.  The bits are the same for all texts but
+    those too long for them, as equal windows must choose alike.
+    """
+    bits = np.uint64(28 if len(h) < 1 << 28 else 40)
+    mask = (np.uint64(1) << bits) - np.uint64(1)
+    keys = (h & ~mask) | (mask - np.arange(len(h), dtype=np.uint64))
+    return (mask - (sliding(keys, WINDOW, np.minimum) & mask)).astype(np.int64)
 
 
 # --- deep-shallow sorting -------------------------------------------------------
@@ -222,7 +214,7 @@ def _pieces(pdf: pd.DataFrame) -> Iterator[tuple[Text, np.ndarray, int]]:
     texts, ids = _texts(pdf)
     a = held = base = 0
     for i in range(len(texts) + 1):
-        if i == len(texts) or (held and held + len(texts[i]) > 1_000_000):
+        if i == len(texts) or (held and held + len(texts[i]) > 250_000):
             if i > a:
                 yield Text(texts[a:i]), ids[a:i], base
             a, held, base = i, 0, base + held
