@@ -236,13 +236,14 @@ def fit(texts: list[str], labels: np.ndarray) -> Model | float:
     for d, bag in enumerate(bags):
         own = {clean[i] for i in bag if len(clean[i]) >= 3}
         (pos if y[d] else neg).update(own)
-        if y[d]:
-            for w in own:
-                holders.setdefault(w, set()).add(d)
     rate = y.mean() / (1 - y.mean())
     open_docs = {d for d in range(len(texts)) if y[d]}
     chosen: list[str] = []
     ranked = [w for w in pos if pos[w] >= 2 and pos[w] > 3 * rate * neg[w] + 1]
+    wanted = set(ranked)  # only these strings need their documents
+    for d in sorted(open_docs):
+        for w in {clean[i] for i in bags[d]} & wanted:
+            holders.setdefault(w, set()).add(d)
     while open_docs and ranked:  # greedy cover of toxic documents by strings that clean ones lack
         best = max(ranked, key=lambda w: (len(holders[w] & open_docs) - 2 * neg[w] * rate, w))
         gain = len(holders[best] & open_docs)
