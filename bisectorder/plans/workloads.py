@@ -241,11 +241,18 @@ def _start(g, kind):
 _KIND = {"doc_terms": "index", "page_terms": "index", "conv_terms": "index"}
 
 
+def _preset(g, name, **changes):
+    """A preset's run; sections go to single tasks from the engine's hand-over level on, for every driver."""
+    if engine.PRESETS[name]["driver"] == "recursive" and "local_from_level" not in changes:
+        # the recursive driver takes "auto" as never
+        changes["local_from_level"] = engine.hand_over_level(g.incidence.count(), g.nodes.sparkSession.sparkContext.defaultParallelism, 1)
+    return engine.reorder_preset(g, name, **changes)
+
+
 def _reorder(w, name, **changes):
     def q(s, d):
         g = WORKLOADS[w](s, d)
-        options = {"local_from_level": 1} | changes
-        return engine.reorder_preset(g, name, initial=_start(g, _KIND.get(w, "graph")), **options).ordering
+        return _preset(g, name, initial=_start(g, _KIND.get(w, "graph")), **changes).ordering
 
     return q
 
@@ -273,7 +280,7 @@ def _grid(w):
         rows = [measures.loggap(g, orders.ORDERS[k](g)).select(F.lit(k).alias("config"), "loggap", F.lit(0.0).alias("seconds"), F.lit(0.0).alias("work_pct")) for k in ("random", "key", "length")]
         reference = None
         for e, c in GRID:
-            r = engine.reorder(g, initial=start, estimator=e, cooling=c, pairing="sort", local_from_level=1)
+            r = engine.reorder(g, initial=start, estimator=e, cooling=c, pairing="sort")
             reference = r if reference is None else reference
             cost = measures.elapsed(r.telemetry).crossJoin(measures.work_fraction(r.telemetry, reference.telemetry))  # one row each
             rows.append(measures.loggap(g, r.ordering).crossJoin(cost).select(F.lit(f"{e}{'+cool' if c else ''}").alias("config"), "loggap", "seconds", "work_pct"))
@@ -293,7 +300,7 @@ def _start_levels(w):
         for kind in ("random", "key", "length"):
             start = materialise(orders.ORDERS[kind](g), "start")
             for level in range(1, 5):
-                r = engine.reorder(g, initial=start, start_level=level, local_from_level=level)
+                r = engine.reorder(g, initial=start, start_level=level)
                 rows.append(measures.loggap(g, r.ordering).crossJoin(measures.elapsed(r.telemetry)).select(F.lit(kind).alias("start"), F.lit(level).alias("start_level"), "loggap", "seconds"))  # one row each
         return reduce(DataFrame.unionByName, rows)
 
@@ -310,7 +317,7 @@ def _quality(w):
         start = materialise(_start(g, "index"), "start")
         rows = []
         for name, changes in (("index", {"min_df": 4, "max_df_ratio": 0.1}), ("quality", {"max_df_ratio": 0.1})):
-            r = engine.reorder_preset(g, name, initial=start, local_from_level=1, **changes)
+            r = _preset(g, name, initial=start, **changes)
             rows.append(measures.loggap(g, r.ordering).crossJoin(measures.elapsed(r.telemetry)).select(F.lit(name).alias("preset"), "loggap", "seconds"))  # one row each
         return reduce(DataFrame.unionByName, rows)
 
@@ -327,7 +334,7 @@ def _final_vs_reference(w):
         start = materialise(_start(g, _KIND.get(w, "graph")), "start")
         rows = []
         for name in ("reference", "final"):
-            r = engine.reorder_preset(g, name, initial=start, local_from_level=1)
+            r = _preset(g, name, initial=start)
             rows.append((name, measures.loggap(g, r.ordering).first()["loggap"], measures.elapsed(r.telemetry).first()["seconds"]))
         (_, l0, t0), (_, l1, t1) = rows
         x = measures.relative(l1, l0, t1, t0)
@@ -344,8 +351,8 @@ def _telemetry(measure):
     def q(s, d):
         g = WORKLOADS["page_terms"](s, d)
         start = materialise(_start(g, "index"), "start")
-        a = engine.reorder(g, initial=start, estimator="exact", cooling=0.0, local_from_level=1).telemetry
-        b = engine.reorder(g, initial=start, local_from_level=1).telemetry
+        a = engine.reorder(g, initial=start, estimator="exact", cooling=0.0).telemetry
+        b = engine.reorder(g, initial=start).telemetry
         return measure(a, b, start.count())
 
     return q
@@ -453,7 +460,7 @@ def _calibration_all(s, d):
         g = WORKLOADS[w](s, d)
         g = graph.BipartiteGraph(materialise(g.incidence, "incidence"), materialise(g.nodes, "nodes"))
         for k in ("random", "key", "length", "final"):
-            o = orders.ORDERS[k](g) if k != "final" else engine.reorder_preset(g, "final", local_from_level=1).ordering
+            o = orders.ORDERS[k](g) if k != "final" else _preset(g, "final").ordering
             o = materialise(o, "order")
             lg = measures.loggap(g, o).select("loggap")
             for c in ("interpolative", "pef", "block128", "bytestream"):
@@ -491,7 +498,7 @@ def _estimator_scatter(s, d):
     """Rank correlation of the orders that the three estimators end in."""
     g = WORKLOADS["page_terms"](s, d)
     start = materialise(_start(g, "index"), "start")
-    made = {e: materialise(engine.reorder(g, initial=start, estimator=e, cooling=0.0, local_from_level=1).ordering, "order") for e in gains.ESTIMATORS}
+    made = {e: materialise(engine.reorder(g, initial=start, estimator=e, cooling=0.0).ordering, "order") for e in gains.ESTIMATORS}
     pairs = (("exact", "linear"), ("exact", "face"), ("linear", "face"))
     return reduce(DataFrame.unionByName, [measures.spearman(made[a], made[b]).withColumn("pair", F.lit(f"{a}/{b}")) for a, b in pairs])
 
@@ -535,7 +542,7 @@ def flagship(s, d):
     g = WORKLOADS["page_terms"](s, d)
     g = graph.BipartiteGraph(materialise(g.incidence, "incidence"), materialise(g.nodes, "nodes"))
     made = {k: orders.ORDERS[k](g) for k in ("random", "key", "length")}
-    made["final"] = engine.reorder_preset(g, "final", initial=made["length"], local_from_level=1).ordering
+    made["final"] = _preset(g, "final", initial=made["length"]).ordering
     return reduce(DataFrame.unionByName, [measures.loggap(g, o).select(F.lit(k).alias("ordering"), "incidences", "loggap") for k, o in made.items()])
 
 

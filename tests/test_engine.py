@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from bisectorder.operators import engine, graph, level_pass, measures, orders
+from bisectorder.plans import workloads
 from bisectorder.sources import indexfile
 from bisectorder.sources.tables import WORKLOADS
 
@@ -91,3 +92,32 @@ def test_column_and_array_gains_agree(spark, kind, want):
 
     row = spark.range(1).select(gains.gain(kind, F.lit(1), F.lit(20), F.lit(1), F.lit(20)).alias("g")).first()
     assert row["g"] == pytest.approx(want, abs=0.005)
+
+
+def test_registered_run_keeps_the_task_bound(spark, sf, monkeypatch):
+    """A graph over the bound is split by a distributed level first; the order stays the same."""
+    name = "reorder_final_page_links"
+    want = as_dict(workloads.QUERIES[name](spark, sf))
+    seen = []
+    plain = engine.run_level
+    monkeypatch.setattr(engine, "run_level", lambda *a: seen.append(a[3]) or plain(*a))
+    monkeypatch.setattr(engine, "hand_over_level", lambda incidences, slots, start: start + 1)
+    assert as_dict(workloads.QUERIES[name](spark, sf)) == want
+    assert seen == [1]
+
+
+def test_no_registered_run_forces_one_task(spark, sf, monkeypatch):
+    """Whatever the preset, no whole run asks for one task for the whole graph: the bound decides."""
+    asked = []
+
+    def stop(g, **o):
+        asked.append(o.get("local_from_level", "auto"))
+        raise StopIteration
+
+    monkeypatch.setattr(engine, "reorder", stop)
+    monkeypatch.setattr(engine, "hand_over_level", lambda incidences, slots, start: 9)
+    names = ["reorder_final_page_links", "reorder_reference_page_links", "reorder_loggap_grid_page_links", "start_level_curve_page_links", "quality_preset_page_terms", "final_vs_reference_page_links", "moves_by_level", "calibration_all_codecs", "order_scatter_estimators", "flagship"]
+    for name in names:
+        with pytest.raises(StopIteration):
+            workloads.QUERIES[name](spark, sf)
+    assert len(asked) == len(names) and set(asked) == {"auto", 9}
