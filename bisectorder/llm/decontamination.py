@@ -1,8 +1,9 @@
 """Benchmark decontamination, in DataFrame operations only.
 
 Documents are compared with benchmark items through windows of an item's own length.  A
-window without any shingle of the item has similarity 0, so only windows that a
-word of a common shingle aligns are formed.  Their SimHash fingerprints (64 bits, each shingle
+similar window holds a shingle of a known subset of the item's, but at any place: words
+inserted, deleted or moved shift it.  So around every such shingle of a document all windows that
+hold it are formed, save those that a document's end leaves too short.  Their SimHash fingerprints (64 bits, each shingle
 counted as often as it occurs) are looked up in a multi-index: the fingerprint is cut
 into BLOCKS blocks, and within RADIUS differing bits at least one block differs in
 RADIUS // BLOCKS bits or fewer, so listing each item's blocks with all values that near
@@ -88,12 +89,13 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = SIMILARIT
             out = found if out is None else out.unionAll(found)
     if out is None:
         out = docs.sparkSession.createDataFrame([], f"doc_id {dict(docs.dtypes)['doc_id']}, item_id {dict(benchmark.dtypes)['item_id']}, start_word int, n_words int, similarity double")
+    # the bound comes last: before the aggregate it would be moved below the shingles and cut them for every element
     best = F.min(F.struct((-F.col("similarity")).alias("s"), F.col("start_word"), F.col("n_words"))).alias("b")
-    return out.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", "b.start_word", "b.n_words", (-F.col("b.s")).alias("similarity"))
+    return out.groupBy("doc_id", "item_id").agg(best).select("doc_id", "item_id", "b.start_word", "b.n_words", (-F.col("b.s")).alias("similarity")).where(F.col("similarity") >= least)
 
 
 def _seeds(items: DataFrame, k: int, least: float) -> DataFrame:
-    """(word, offset, n, ahead, shingle): words that align a document with an item.
+    """(word, n, ahead, shingle): words that bring a document and an item together.
 
     A window that is similar enough lacks at most (1 - least) of an item's m shingles, so of any
     floor((1 - least) * m) + 1 of them it holds one.  Those whose longest word is longest are
@@ -104,11 +106,11 @@ def _seeds(items: DataFrame, k: int, least: float) -> DataFrame:
     take = F.floor((F.size("w") - (k - 1)) * (1 - least) + 1e-9).cast("int") + 1
     picked = items.select("n", "w", F.explode(F.slice(ranked, 1, take)).alias("r"))
     at, begin = F.col("r.best.at"), F.col("r.from")
-    return picked.select(F.get("w", at).alias("word"), at.alias("offset"), "n", (at - begin).alias("ahead"), F.array_join(F.slice("w", begin + 1, k), " ").alias("shingle")).distinct()
+    return picked.select(F.get("w", at).alias("word"), "n", (at - begin).alias("ahead"), F.array_join(F.slice("w", begin + 1, k), " ").alias("shingle")).distinct()
 
 
 def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFrame:
-    """Matches with one block of items (its size is bounded), all with shingles of k words."""
+    """Windows near one block of items (its size is bounded), all with shingles of k words, and their similarity."""
     seeds = _seeds(items, k, least)
     listed = sorted(r["word"] for r in seeds.select("word").distinct().collect())
     if not listed:
@@ -120,14 +122,16 @@ def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFra
     marked = has.select("doc_id", "w", F.when(F.size("has") > 0, F.array_compact(F.transform("w", lambda x, i: F.when(F.array_contains("has", x), i)))).alias("hits"))
     # the outer form keeps the optimizer from testing hits, and so cutting words, a second time below
     hits = marked.select("doc_id", "w", F.explode_outer("hits").alias("p")).where(F.col("p").isNotNull()).withColumn("word", F.get("w", F.col("p")))
-    start = F.greatest(F.lit(0), F.col("p") - F.col("offset"))
     same = (F.col("p") >= F.col("ahead")) & (F.array_join(F.slice("w", F.greatest(F.lit(1), F.col("p") - F.col("ahead") + 1), k), " ") == F.col("shingle"))
-    aligned = hits.join(F.broadcast(seeds), "word").where(same).select("doc_id", start.alias("start_word"), "n", F.slice("w", start + 1, F.col("n")).alias("ww"))
-    aligned = aligned.where(F.size("ww") >= k)
-    windows = aligned.groupBy("doc_id", "start_word", "n").agg(F.first("ww").alias("ww"))
-    windows = windows.select("doc_id", "start_word", "n", shingle_texts(F.col("ww"), k).alias("s"))
+    first = F.col("p") - F.col("ahead")
+    # a window's shingles are an item's at most, so one with fewer than ``least`` of their number is not similar
+    enough = F.ceil((F.col("n") - (k - 1)) * least - 1e-9).cast("int") + (k - 1)
+    lowest, highest = F.greatest(F.lit(0), first - F.col("n") + k), F.least(first, F.size("w") - enough)
+    starts = F.when(lowest <= highest, F.sequence(lowest, highest))
+    aligned = hits.join(F.broadcast(seeds), "word").where(same).select("doc_id", "w", "n", F.explode(starts).alias("start_word"))
+    windows = aligned.select("doc_id", "start_word", "n", F.slice("w", F.col("start_word") + 1, F.col("n")).alias("ww")).distinct()
     # few windows are left: a table of them is the place to restart from, and spares a second evaluation
-    windows = windows.withColumn("hs", F.transform("s", lambda x: F.xxhash64(x))).withColumn("f", simhash(F.col("hs"))).drop("hs")
+    windows = windows.withColumn("hs", F.transform(shingle_texts(F.col("ww"), k), lambda x: F.xxhash64(x))).withColumn("f", simhash(F.col("hs"))).drop("hs")
     windows = through_table(windows, "windows")
     prints = items.select("item_id", F.col("n").alias("n2"), shingle_texts(F.col("w"), k).alias("s2"))
     prints = prints.withColumn("hs", F.transform("s2", lambda x: F.xxhash64(x))).withColumn("f2", simhash(F.col("hs"))).drop("hs")
@@ -143,8 +147,8 @@ def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFra
     first = F.coalesce(*[F.when(per_block[b], F.lit(b)) for b in range(BLOCKS)])
     whole = near.where(F.col("e.b") == first).join(F.broadcast(prints.select("no", "item_id", "s2")), "no")
     return (
-        whole.select("doc_id", "item_id", "start_word", F.col("n").alias("n_words"), weighted_jaccard(F.col("s"), F.col("s2")).alias("similarity"))
-        .where(F.col("similarity") >= least)
+        whole.select("doc_id", "item_id", "start_word", F.col("n").alias("n_words"), shingle_texts(F.col("ww"), k).alias("s"), "s2")
+        .select("doc_id", "item_id", "start_word", "n_words", weighted_jaccard(F.col("s"), F.col("s2")).alias("similarity"))
     )
 
 

@@ -136,6 +136,21 @@ def test_decontamination_against_brute_force(spark, rows):
     assert got == want and (200, 2) in got and (203, 3) in got
 
 
+def test_decontamination_finds_shifted_passages(spark):
+    """Seed shingles lie in a part that an insertion shifts and a deletion shifts back."""
+    item = [f"w{i}" for i in range(100)]
+    item[40:61] = [f"longest{'x' * 9}{i}" for i in range(40, 61)]
+    shifted = [*item[:20], "new", "words", *item[20:90], *item[92:]]
+    swapped = [*item[50:], *item[:50]]
+    docs = [(1, " ".join(shifted)), (2, " ".join(["before", *shifted, "after"])), (3, " ".join(swapped))]
+    bench = spark.createDataFrame([(5, " ".join(item))], "item_id long, text string")
+    got = {r["doc_id"]: r for r in decontamination.contaminated(docs_frame(spark, docs), bench).collect()}
+    grams = lambda ws: {tuple(ws[i : i + 5]) for i in range(96)}
+    for d, start, ws in ((1, 0, shifted), (2, 1, shifted), (3, 0, swapped)):
+        want = len(grams(ws) & grams(item)) / len(grams(ws) | grams(item))
+        assert want >= 0.8 and got[d]["start_word"] == start and abs(got[d]["similarity"] - want) < 1e-9
+
+
 def test_shards_are_exact_and_complete(spark, rows):
     d = docs_frame(spark, rows).repartition(5)
     got = sharding.shard_documents(d).toPandas()
