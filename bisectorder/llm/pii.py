@@ -8,8 +8,9 @@ together, with entities of at most MAX_TOKENS tokens and single tokens outside.
 Weights maximise the conditional likelihood (forward-backward over the same
 segments) of generated, labelled sentences, from a fixed seed.
 
-The base rules come first and their spans always stay: the chain is conditioned on them,
-and adds spans only where no base span lies (spelled-out or broken-up addresses and numbers).
+The base rules come first and their spans always stay: the chain is conditioned on them
+as fixed segments, and decodes what an island has left and right of them (spelled-out or
+broken-up addresses and numbers).
 
 Defined results: null and empty texts have no spans; repeated rows each get their
 row; ties go to the earlier start, then the longer span; other columns are ignored;
@@ -238,16 +239,25 @@ def trained_weights() -> dict[str, float]:
     return weights
 
 
+def open_parts(lo: int, hi: int, taken: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """What the sorted spans leave of [lo, hi)."""
+    out = []
+    for a, b in taken:
+        if a < hi and lo < b:
+            if lo < a:
+                out.append((lo, a))
+            lo = max(lo, b)
+    return [*out, (lo, hi)] if lo < hi else out
+
+
 def all_spans(text: str, weights: dict[str, float]) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
     """(base spans, base and added spans), by kind as listed, then start."""
     base = base_spans(text)
     taken = sorted((a, b) for _, a, b in base)
     added = []
     for m in _ISLAND.finditer(text):
-        lo, hi = m.span()
-        if any(a < hi and lo < b for a, b in taken):
-            continue
-        added += decode(weights, text, lo, hi)
+        for lo, hi in open_parts(*m.span(), taken):
+            added += decode(weights, text, lo, hi)
     if not added:
         return base, base
     order = {k: i for i, k in enumerate(KINDS)}

@@ -100,6 +100,18 @@ def test_segments_are_chosen_jointly(spark):
     assert [r["n_email"] for r in got] == [0, 0, 1] and got[2]["spans"] == "email:0:9"
 
 
+@pytest.mark.parametrize(
+    "base,added",
+    [("190.137.223.204", "+1 (826) 555-4081"), ("170.106.47.218", "+1 (843) 555-7672"), ("10.0.0.1", "412-555-1234")],
+)
+def test_entities_beside_base_spans_are_found(base, added):
+    w = pii.trained_weights()
+    for text in (f"see {base} {added} now", f"see {added} {base} now"):
+        first, every = pii.all_spans(text, w)
+        assert [text[a:b] for k, a, b in first if k == "ip"] == [base]
+        assert [text[a:b] for k, a, b in every if k == "phone"] == [added]
+
+
 def test_decontamination_against_brute_force(spark, rows):
     rng = random.Random(12)
     items = [(i, sentence(rng, n)) for i, n in enumerate((3, 12, 25, 40))] + [(9, None), (10, "")]
