@@ -37,6 +37,9 @@ KINDS = ("email", "ip", "card", "phone")
 MAX_TOKENS = 24
 #: Generated sentences for training, and passes over them.
 TRAIN_SENTENCES, TRAIN_PASSES, SEED = 240, 12, 7
+#: Kinds that sentences are drawn from; of cards and their look-alikes there are CARD_SENTENCES besides.
+MIXED, CARDS = ("email", "phone", "ip", "none", "none", "none"), ("card", "no_card")
+CARD_SENTENCES = 80
 
 #: A text without any of these can hold neither a base span nor a candidate.
 TRIGGER = r"[0-9@]|(?i:\bdot\b|\(dot\)|\[dot\])"
@@ -119,7 +122,7 @@ def span_features(text: str, a: int, b: int, kind: str) -> list[tuple[str, float
     else:
         out += [
             ("length", float(10 <= n <= 13)), ("letters", float(letters > 0)), ("plus", float(s[0] == "+")), ("area", float(bool(re.match(r"\+?[0-9]{0,3}[\x20-]?\([0-9]{3}\)", s)))),
-            ("grouped", float(bool(re.search(r"[0-9]{3}[\x20.-][0-9]{4}\Z", s)))), ("dots", float(s.count(".") == 3)), ("run", float(bool(re.fullmatch(r"[0-9]+", s)))),
+            ("grouped", float(bool(re.search(r"(?<![0-9])[0-9]{3}[\x20.-][0-9]{4}\Z", s)))), ("dots", float(s.count(".") == 3)), ("run", float(bool(re.fullmatch(r"[0-9]+", s)))),
         ]
     return [(f"{kind}:{k}", v) for k, v in out if v]
 
@@ -206,11 +209,11 @@ def likelihood_step(weights: dict[str, float], text: str, lo: int, hi: int, gold
                 weights[k] = weights.get(k, 0.0) + rate * (delta * v - 0.002 * weights.get(k, 0.0))
 
 
-def generated(rng: random.Random) -> tuple[str, set[tuple[str, int, int]]]:
+def generated(rng: random.Random, kinds: tuple[str, ...] = MIXED) -> tuple[str, set[tuple[str, int, int]]]:
     """A sentence with at most one entity that the base rules miss, and often a look-alike."""
     word = lambda: "".join(rng.choice("abcdefghilmnoprstu") for _ in range(rng.randint(2, 8)))
     d = lambda k: "".join(rng.choice("0123456789") for _ in range(k))
-    kind = rng.choice(["email", "phone", "ip", "none", "none", "none"])
+    kind = rng.choice(kinds)
     if kind == "email":
         at, dot = rng.choice([(" at ", " dot "), (" [at] ", " [dot] "), ("(at)", "(dot)"), ("@", " dot "), (" (at) ", " (dot) ")])
         s = f"{word()}.{d(2)}{at}{word()}{dot}{word()}"
@@ -219,18 +222,23 @@ def generated(rng: random.Random) -> tuple[str, set[tuple[str, int, int]]]:
     elif kind == "ip":
         dot = rng.choice(["(.)", " . "])
         s = dot.join(str(rng.randint(1, 255)) for _ in range(4))
+    elif kind in ("card", "no_card"):
+        digits = d(rng.choice([15, 15, 15, 16, 17, 18]))
+        check = next(c for c in "0123456789" if luhn(digits + c))
+        digits += check if kind == "card" else rng.choice([c for c in "0123456789" if c != check])
+        s = rng.choice([".", "/", "  ", " - "]).join(digits[i : i + 4] for i in range(0, len(digits), 4))
     else:
         year = f"{rng.randint(1900, 2030)}"
         s = rng.choice([f"{year}-{d(2)}-{d(2)}", f"{d(3)}.{d(2)}", f"{d(rng.randint(5, 20))}", f"{d(2)}/{d(2)}/{year}", f"{d(1)}.{d(2)}.{d(1)}", f"{d(4)} {d(4)}", f"{d(3)} {d(3)} {d(2)}", f"{d(2)} - {d(2)}, {year}", f"{word()} at {word()} dot"])
     before, after = f"{word()} {word()} ", rng.choice(["", ".", ","]) + f" {word()} {word()}"
-    gold = set() if kind == "none" else {(kind, len(before), len(before) + len(s))}
+    gold = set() if kind in ("none", "no_card") else {(kind, len(before), len(before) + len(s))}
     return before + s + after, gold
 
 
 @lru_cache(maxsize=1)
 def trained_weights() -> dict[str, float]:
     rng = random.Random(SEED)
-    data = [generated(rng) for _ in range(TRAIN_SENTENCES)]
+    data = [generated(rng) for _ in range(TRAIN_SENTENCES)] + [generated(rng, CARDS) for _ in range(CARD_SENTENCES)]
     weights: dict[str, float] = {f"{k}:bias": -2.0 for k in KINDS}
     for turn in range(TRAIN_PASSES):
         for text, gold in data:

@@ -112,6 +112,22 @@ def test_entities_beside_base_spans_are_found(base, added):
         assert [text[a:b] for k, a, b in every if k == "phone"] == [added]
 
 
+@pytest.mark.parametrize("gap", [".", "/", "  ", " - "])
+def test_cards_beyond_the_base_rule_are_found(gap):
+    w = pii.trained_weights()
+    rng = random.Random(31)
+    numbers = ["4111111111111111"]
+    while len(numbers) < 20:
+        n = "".join(rng.choice("0123456789") for _ in range(16))
+        numbers += [n] if pii.luhn(n) else []
+    for n in numbers:
+        card = gap.join(n[i : i + 4] for i in range(0, 16, 4))
+        text = f"paid with {card} today"
+        assert [text[a:b] for k, a, b in pii.all_spans(text, w)[1] if k == "card"] == [card]
+        wrong = card[:-1] + str((int(card[-1]) + 1) % 10)
+        assert not [s for s in pii.all_spans(f"paid with {wrong} today", w)[1] if s[0] == "card"]
+
+
 def test_decontamination_against_brute_force(spark, rows):
     rng = random.Random(12)
     items = [(i, sentence(rng, n)) for i, n in enumerate((3, 12, 25, 40))] + [(9, None), (10, "")]
