@@ -217,10 +217,10 @@ def _writer(vocabulary: str, end: int):
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names)
 
         for batch in batches:
-            texts, names = batch.column("text").to_pylist(), batch.column("doc_id").to_pylist()
-            for i, j in batches_of(texts):
-                ids, sizes = with_end(*tok.encode(texts[i:j]), end)
-                held.append((names[i:j], sizes, ids))
+            names = batch.column("doc_id").to_pylist()
+            for i, texts in batches_of(batch.column("text")):
+                ids, sizes = with_end(*tok.encode(texts), end)
+                held.append((names[i : i + len(texts)], sizes, ids))
                 n_held += len(ids)
                 if n_held >= SEGMENT_IDS:
                     yield flush()

@@ -8,6 +8,7 @@ import zlib
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
+from tokenizers import Tokenizer
 
 from bisectorder.llm import binary, decontamination, jaccard, packing, pii, secrets, sharding, suffixes, tokens, topk, toxicity
 from bisectorder.llm.common import documents_of
@@ -227,17 +228,18 @@ def test_ledger_scans_only_what_is_new(spark):
 
 
 def library_ids(texts, name, end):
-    tok = tokens.PieceTokenizer(name, name.startswith("byte")).lib
+    tok = Tokenizer.from_file(tokens.vocabulary_path(name))
     return [[*e.ids, end] for e in tok.encode_batch([t or "" for t in texts], add_special_tokens=False)]
 
 
 ODD = ["", " ", "  a", "a  b", "   x y  ", "foo\n bar \n\n z\t q", "a \n \n b", "<|endoftext|> x", "ẞtraße ÅNGSTRÖM İi Σας", "日本語 テキスト", "it's we'll DON'T", "1234 5 67", "a b   c", "x" * 300, "tab\tsep", "ﬁ ½ ²"]
+ODD += ["a'sb 's ''s 'sa 're x'res \n's", "I'LL I'll 'l", "é'sé", "\u3000 a \u00a0 b", "a\u0301 e\u0301", "\u00d7\u00f7 a\u00d7b", "A<|ENDOFTEXT|>b<|endoftext|>c<|startoftext|>", "\x0b\x0c \x1c a\x00b", "\u2026 x \u2026 y\u2014z"]
 
 
 @pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
 def test_pieces_give_the_library_ids(name):
     rng = random.Random(6)
-    texts = ODD + ["".join(rng.choice("ab \n\té.,'1") for _ in range(rng.randint(0, 30))) for _ in range(1500)]
+    texts = ODD + ["".join(rng.choice("ab \n\té.,'1stmrel<|\u2026\u00a0\u00d7") for _ in range(rng.randint(0, 30))) for _ in range(4000)]
     ids, sizes = tokens.PieceTokenizer(name, name.startswith("byte")).encode(texts)
     want = [x[:-1] for x in library_ids(texts, name, 0)]
     assert sizes.tolist() == [len(x) for x in want]
