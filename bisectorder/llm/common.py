@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 import uuid
@@ -42,13 +43,30 @@ def shared_path(spark: SparkSession, label: str) -> str:
     return os.path.join(checkpoint_root(spark), f"{label}-{uuid.uuid4().hex}")
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark's context cleaner remove what ended jobs have shuffled: it acts on plans that the driver's
+    JVM has collected, which a driver with little to do would put off until disks are full."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def through_table(df: DataFrame, label: str) -> DataFrame:
     """Write a frame once to the shared folder and read it back: a cut in lineage
-    that survives the loss of any executor."""
+    that survives the loss of any executor.  What was shuffled for it goes when it is written."""
     spark = df.sparkSession
     path = shared_path(spark, label)
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    release(spark)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.written_at = path
+    return out
+
+
+def forget(df: DataFrame) -> None:
+    """Delete a table made by :func:`through_table` that nothing reads any more."""
+    spark = df.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path(df.written_at)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def documents_of(docs: DataFrame) -> DataFrame:

@@ -5,7 +5,7 @@ with a smaller id.  Suffixes are sampled so that no passage escapes: in every
 LENGTH-byte window, the GRAM-byte strings with the least hash are anchors, which depends on
 the window's bytes alone, so equal windows have equal anchors.  Three steps:
 
-1. Texts are dealt to blocks by hash.  Each block reports its anchors' hashes, two
+1. Distinct texts are written once, in numbered blocks.  Each block reports its anchors' hashes, two
    documents a hash at most; a hash seen in one document only is dropped (a bit each).
 2. For shared anchors the block sends the distinct regions around them: the bytes of all windows
    that have this anchor, aligned at the anchor.  Regions of one hash meet in one bucket.  All
@@ -30,6 +30,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -41,6 +43,8 @@ WINDOW = LENGTH - GRAM + 1
 SHALLOW = 16
 #: Bytes of text in a block, and anchors or regions in a bucket, about.
 BLOCK_BYTES, BUCKET_ROWS = 4_000_000, 300_000
+#: Low bits of a window's least value that hold a place.
+PLACE_BITS = 24
 NO_ID = np.iinfo(np.int64).max
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -110,13 +114,18 @@ def _rightmost(h: np.ndarray) -> np.ndarray:
     """Place of the rightmost string in each window whose hash is the window's least.
 
     The place, counted backwards, stands in the low bits of the value that is minimised, so
-    that the later of two equal hashes is less.  The bits are the same for all texts but
-    those too long for them, as equal windows must choose alike.
+    that the later of two equal hashes is less.  Equal windows must choose alike in texts of every
+    length, so the bits are always the same and long texts are taken in overlapping stretches.
     """
-    bits = np.uint64(28 if len(h) < 1 << 28 else 40)
+    bits = np.uint64(PLACE_BITS)
     mask = (np.uint64(1) << bits) - np.uint64(1)
-    keys = (h & ~mask) | (mask - np.arange(len(h), dtype=np.uint64))
-    return (mask - (sliding(keys, WINDOW, np.minimum) & mask)).astype(np.int64)
+    step = (1 << PLACE_BITS) - WINDOW
+    out = []
+    for a in range(0, len(h) - WINDOW + 1, step):
+        part = h[a : a + step + WINDOW - 1]
+        keys = (part & ~mask) | (mask - np.arange(len(part), dtype=np.uint64))
+        out.append((mask - (sliding(keys, WINDOW, np.minimum) & mask)).astype(np.int64) + a)
+    return np.concatenate(out) if out else np.empty(0, np.int64)
 
 
 # --- deep-shallow sorting -------------------------------------------------------
@@ -222,11 +231,30 @@ def _pieces(pdf: pd.DataFrame) -> Iterator[tuple[Text, np.ndarray, int]]:
             held += len(texts[i])
 
 
+def _number_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A block number for every row: runs of rows with about BLOCK_BYTES bytes, numbered within the task."""
+    from pyspark import TaskContext
+
+    block, held = TaskContext.get().partitionId() << 32, 0
+    for batch in batches:
+        sizes = pc.binary_length(batch.column("text")).to_numpy(zero_copy_only=False)
+        numbers = np.empty(len(sizes), np.int64)
+        for i, n in enumerate(sizes.tolist()):
+            if held and held + n > BLOCK_BYTES:
+                block, held = block + 1, 0
+            numbers[i] = block
+            held += n
+        yield pa.RecordBatch.from_arrays([pa.array(numbers), *batch.columns], ["block", *batch.schema.names])
+
+
 def _report(buckets: int):
-    """Step 1, block side: the anchors' hashes by bucket, and whether two documents of the block hold one."""
+    """Step 1, block side: the anchors' hashes by bucket, and whether two documents of the block hold one.
+
+    Rows of a block follow each other.  Where a file is read in two parts, a block reports in two parts.
+    """
 
-    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
-        found = [(t.hash, ids[t.doc]) for t, ids, _ in _pieces(pdf)]
+    def close(held: list[pd.DataFrame]) -> pd.DataFrame:
+        found = [(t.hash, ids[t.doc]) for t, ids, _ in _pieces(pd.concat(held))]
         h, d = np.concatenate([x for x, _ in found]), np.concatenate([x for _, x in found])
         order = np.lexsort((d, h))
         h, d = h[order], d[order]
@@ -236,9 +264,20 @@ def _report(buckets: int):
         u, two = h[begin], d[begin] != d[end] if len(h) else np.zeros(0, bool)
         rows = []
         for i, at in _by_bucket(u, buckets):
-            rows.append((int(key[0]), i, _six_bytes(u[at]), np.packbits(two[at]).tobytes()))
+            rows.append((int(held[0]["block"].iloc[0]), i, _six_bytes(u[at]), np.packbits(two[at]).tobytes()))
         return pd.DataFrame(rows, columns=["block", "bucket", "hashes", "two"])
 
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: list[pd.DataFrame] = []
+        for pdf in batches:
+            for block, part in pdf.groupby("block", sort=False):
+                if held and held[0]["block"].iloc[0] != block:
+                    yield close(held)
+                    held = []
+                held.append(part)
+        if held:
+            yield close(held)
+
     return run
 
 
@@ -450,18 +489,17 @@ def repeated_passages(docs: DataFrame) -> DataFrame:
     kind = dict(docs.dtypes)["doc_id"]
     text = F.coalesce(F.col("text"), F.lit(""))
     named = docs.select("doc_id", text.alias("text"), F.sha2(F.encode(text, "UTF-8"), 256).alias("sha"), F.coalesce(F.col("doc_id").cast("long"), F.lit(int(NO_ID))).alias("rid"))
-    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    blocks = max(8, -(-total // BLOCK_BYTES))
-    buckets = max(8, -(-total * 2 // (WINDOW * BUCKET_ROWS)))
     reps = named.groupBy("sha").agg(F.min("rid").alias("rid"), F.first("text").alias("text"))
-    reps = reps.withColumn("block", F.pmod(F.xxhash64("sha"), F.lit(blocks)).cast("int"))
+    # distinct texts are written once; every step starts from this table
+    reps = through_table(reps.mapInArrow(_number_blocks, "block long, sha string, rid long, text string"), "texts")
+    total = reps.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    buckets = max(8, -(-total * 2 // (WINDOW * BUCKET_ROWS)))
+    reported = reps.mapInPandas(_report(buckets), "block long, bucket int, hashes binary, two binary")
+    # the hashes that two documents share are few; a written table keeps the plan short and survives lost executors
+    shared = through_table(reported.groupBy("bucket").applyInPandas(_shared, "block long, hashes binary"), "shared-anchors")
     by_block = reps.groupBy("block")
-    reported = by_block.applyInPandas(_report(buckets), "block int, bucket int, hashes binary, two binary")
-    shared = reported.groupBy("bucket").applyInPandas(_shared, "block int, hashes binary")
-    # the bits are few; a written table keeps the plan short and survives lost executors
-    shared = through_table(shared, "shared-anchors")
-    sent = by_block.cogroup(shared.groupBy("block")).applyInPandas(_send(buckets), "block int, bucket int, regions binary, least binary, numbers binary")
-    found = through_table(sent.groupBy("bucket").applyInPandas(_sort_bucket, "block int, numbers binary, sizes binary, docs binary"), "passages")
+    sent = by_block.cogroup(shared.groupBy("block")).applyInPandas(_send(buckets), "block long, bucket int, regions binary, least binary, numbers binary")
+    found = through_table(sent.groupBy("bucket").applyInPandas(_sort_bucket, "block long, numbers binary, sizes binary, docs binary"), "passages")
     hints = shared.select("block", F.lit(0).alias("what"), F.col("hashes").alias("x"), F.lit(None).cast("binary").alias("y"), F.lit(None).cast("binary").alias("z"))
     hints = hints.unionAll(found.select("block", F.lit(1).alias("what"), F.col("numbers").alias("x"), F.col("sizes").alias("y"), F.col("docs").alias("z")))
     marked = by_block.cogroup(hints.groupBy("block")).applyInPandas(_mark_with, "sha string, rid long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
