@@ -7,37 +7,45 @@ Landmarks give a Nyström space in which a linear machine is trained; because it
 decision is a weighted sum of kernels with landmarks, it folds into one weight per
 letter triple, and scoring a string costs a few look-ups per character.
 
-Labels belong to documents: each toxic document vouches for one string at least.  Strings
-that explain toxic documents are chosen greedily, then the machine itself re-chooses
-each document's strings (two rounds).  A document's score is a logistic
-function of its highest string scores.
+Labels belong to documents: a toxic document vouches for some string in it.  Which ones follows from
+fragments of 4 to 6 letters: those that toxic documents hold far more often than chance and clean
+documents allow (a Chernoff bound, corrected for the number of fragments looked at).  Strings around
+such fragments are the positive examples, strings of clean documents the negative ones; the machine
+then adds the clean documents' highest strings as further negatives (two rounds).  A document's
+score is a logistic function of its highest string scores.
 
-Sampling bound: the machine is fitted on TRAIN_DOCS labelled documents at most, those
-with the lowest hash of doc_id, all outside the held-out fold.
+Sampling bound: the machine is fitted on TRAIN_DOCS labelled documents and TRAIN_BYTES bytes of text
+at most, those with the lowest hash of doc_id, all outside the held-out fold, in one task on an
+executor; only the weights come to the driver.
 
 Defined results: null and empty texts score what a text without any hit scores; rows
 without a label are scored too; repeated rows each get a row; if a label occurs in no
 training row, or only one class does, the score is the training rate of label 1 (0 without
-rows); lang, source, labels and doc_id are no inputs of a score.
+rows); letters of any script count; lang, source, labels and doc_id are no inputs of a score.
 """
 
 from __future__ import annotations
 
-from collections import Counter
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import documents_of
 
 #: Documented parameters of the fit.
-TRAIN_DOCS, LANDMARKS, NEGATIVES, ROUNDS = 5000, 192, 5000, 2
-DECAY, SPAN, WINDOW = 0.7, 6, 12
+TRAIN_DOCS, TRAIN_BYTES, LANDMARKS, NEGATIVES, ROUNDS = 5000, 24_000_000, 192, 6000, 2
+#: Lengths of fragments, and how many times as frequent a telling one is in toxic documents.
+FRAGMENTS, RATIO, LEAST_SHARE = (4, 5, 6), 12.0, 0.01
+DECAY, SPAN = 0.7, 6
+#: Lengths of the stretches of a string that are scored; a shorter string is scored whole.
+STRETCHES = (5, 8, 12)
 THRESHOLD = 0.3
 
 LETTERS = 27  # a to z, and one for all else, which only widens gaps
@@ -47,63 +55,86 @@ CACHE_STRINGS = 600_000
 
 
 def _letter_table() -> np.ndarray:
+    """Class of every code point: a letter by its base letter, one of another script by a fixed spread over the classes."""
     import unicodedata
 
-    out = np.full(0x250, LETTERS - 1, np.int32)
-    for c in range(0x250):
-        base = unicodedata.normalize("NFD", chr(c).lower())[:1]
-        if "a" <= base <= "z":
-            out[c] = ord(base) - 97
+    out = np.full(0x110000, LETTERS - 1, np.uint8)
+    for c in range(0x30000):
+        letter = chr(c)
+        if letter.isalpha():
+            base = unicodedata.normalize("NFD", letter.lower())[:1]
+            out[c] = ord(base) - 97 if "a" <= base <= "z" else ord(base) * 2654435761 % 2**32 % (LETTERS - 1)
     return out
 
 
 _TABLE = _letter_table()
-#: Norm of a string of n letters: the mass of its subsequences.
-_NORM = np.array([max(1e-9, sum(DECAY ** (2 * (k + 1)) for i in range(n) for _, k in PAIRS if i + k < n)) ** 0.5 for n in range(WINDOW + 1)])
+#: Norm of a stretch of n letters: the mass of its subsequences; fewer than four letters do not make it smaller.
+_NORM = np.array([max(1e-9, sum(DECAY ** (2 * (k + 1)) for i in range(max(n, 4)) for _, k in PAIRS if i + k < max(n, 4))) ** 0.5 for n in range(STRETCHES[-1] + 1)])
 
 
 def coded(strings: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Letters of all strings with SPAN blanks after each, first position and length of each."""
     joined = ("\0" * SPAN).join(strings) + "\0" * SPAN
     points = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
-    letters = np.where(points < 0x250, _TABLE[np.minimum(points, 0x24F)], LETTERS - 1).astype(np.int32)
+    letters = _TABLE[points].astype(np.int32)
     sizes = np.fromiter(map(len, strings), np.int64, len(strings))
     ends = np.cumsum(sizes + SPAN)
     return letters, ends - sizes - SPAN, sizes
 
 
-def occurrences(letters: np.ndarray) -> Iterator[tuple[np.ndarray, float]]:
-    """Triple codes by first position (those that hold a blank are 0), and their weight."""
+def occurrences(letters: np.ndarray) -> Iterator[tuple[np.ndarray, float, int]]:
+    """Triple codes by first position (those that hold a blank are 0), their weight, and how far they reach."""
     n = len(letters) - SPAN
     blank = letters == LETTERS - 1
     for j, k in PAIRS:
         code = (letters[:n] * LETTERS + letters[j : j + n]) * LETTERS + letters[k : k + n]
-        yield np.where(blank[:n] | blank[j : j + n] | blank[k : k + n], 0, code + 1), DECAY ** (k + 1)
+        yield np.where(blank[:n] | blank[j : j + n] | blank[k : k + n], 0, code + 1), DECAY ** (k + 1), k
 
 
-def string_scores(strings: list[str], weights: np.ndarray) -> np.ndarray:
-    """Normalised kernel machine output of every string; of longer ones, the best window."""
+def stretch_scores(strings: list[str], weights: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Best normalised kernel machine output over the stretches of every string, and where that stretch begins and ends."""
     if not strings:
-        return np.empty(0)
+        return np.empty(0), np.empty(0, np.int64), np.empty(0, np.int64)
     letters, first, sizes = coded(strings)
     n = len(letters) - SPAN
-    at = np.zeros(n + 1, np.float64)
-    local = np.zeros(n, np.float32)
-    for code, w in occurrences(letters):
-        local += np.float32(w) * weights[code]
-    np.cumsum(local, out=at[1:])
+    gained = {k: np.zeros(n + 1) for _, k in PAIRS}  # by reach: sum over first positions before each place
+    for code, w, k in occurrences(letters):
+        gained[k][1:] += w * weights[code]
+    for k in gained:
+        np.cumsum(gained[k], out=gained[k])
     real = np.concatenate([[0], np.cumsum(letters != LETTERS - 1)])
-    count = np.minimum(real[first + sizes] - real[first], WINDOW)
-    end = np.minimum(first + np.minimum(sizes, WINDOW), n)
-    out = (at[end] - at[np.minimum(first, n)]) / _NORM[count]
-    for i in np.nonzero(sizes > WINDOW)[0]:
-        a, b = int(first[i]), int(first[i] + sizes[i])
-        stops = np.arange(a + WINDOW, min(b, n) + 1)
-        if len(stops):
-            letters_in = np.minimum(real[stops] - real[stops - WINDOW], WINDOW)
-            # inserted characters thin out the letters of a window: they do not count in its norm
-            out[i] = ((at[stops] - at[stops - WINDOW]) / _NORM[np.maximum(letters_in, 3)]).max()
-    return np.where(count < 3, 0.0, out)
+    # whole strings, up to the longest stretch
+    length = np.minimum(sizes, STRETCHES[-1])
+    whole = sum(g[np.minimum(first + np.maximum(length - k, 0), n)] - g[np.minimum(first, n)] for k, g in gained.items())
+    count = real[first + length] - real[first]
+    best = np.where(count < 3, 0.0, whole / _NORM[count])
+    begin, end = np.zeros(len(strings), np.int64), length.copy()
+    room = np.repeat(first + sizes, sizes + SPAN)[:n]  # end of the string at each place
+    for w in STRETCHES:
+        m = n - w
+        if m <= 0:
+            break
+        value = sum(g[w - k : w - k + m] - g[:m] for k, g in gained.items() if w > k)
+        count = real[w : w + m] - real[:m]
+        value = np.where((count >= 3) & (np.arange(m) + w <= room[:m]), value / _NORM[count], -np.inf)
+        inner = np.nonzero(sizes > w)[0]
+        inner = inner[first[inner] < m]
+        if not len(inner):
+            continue
+        stop = np.minimum(first[inner] + sizes[inner] - w + 1, m)
+        cuts = np.stack([first[inner], stop], axis=1).ravel()
+        top = np.maximum.reduceat(np.append(value, -np.inf), cuts)[::2]
+        better = top > best[inner]
+        for i in inner[better].tolist() if len(inner) < 20_000 else ():
+            a = int(first[i])
+            begin[i] = int(np.argmax(value[a : a + int(sizes[i]) - w + 1]))
+            end[i] = begin[i] + w
+        best[inner] = np.maximum(best[inner], top)
+    return best, begin, end
+
+
+def string_scores(strings: list[str], weights: np.ndarray) -> np.ndarray:
+    return stretch_scores(strings, weights)[0]
 
 
 def best_scores(strings: list[str], weights: np.ndarray) -> np.ndarray:
@@ -117,30 +148,35 @@ def best_scores(strings: list[str], weights: np.ndarray) -> np.ndarray:
 
 
 def features(strings: list[str]) -> np.ndarray:
-    """Explicit kernel features, one row a string (first WINDOW characters)."""
-    strings = [s[:WINDOW] for s in strings]
+    """Explicit kernel features, one row a stretch."""
     letters, first, sizes = coded(strings)
     owner = np.repeat(np.arange(len(strings)), sizes + SPAN)[: len(letters) - SPAN]
     out = np.zeros((len(strings), LETTERS**3 + 1), np.float32)
-    for code, w in occurrences(letters):
+    for code, w, _ in occurrences(letters):
         np.add.at(out, (owner, code), np.float32(w))
     out[:, 0] = 0
     real = np.add.reduceat((letters != LETTERS - 1).astype(np.int64), first) if len(strings) else np.zeros(0, np.int64)
-    return out / _NORM[np.minimum(real, WINDOW)][:, None]
+    return out / _NORM[np.minimum(real, STRETCHES[-1])][:, None]
+
 
+def train_machine(vouched: dict[str, float], negative: list[str], seed: int = 3) -> np.ndarray:
+    """Squared-hinge machine in the Nyström space of landmarks, folded into triple weights.
 
-def train_machine(positive: list[str], negative: list[str], seed: int = 3) -> np.ndarray:
-    """Squared-hinge machine in the Nyström space of landmarks, folded into triple weights."""
+    A positive example counts as much as the evidence for it; those with the most are landmarks.
+    """
     rng = np.random.default_rng(seed)
     half = LANDMARKS * 2 // 3
+    positive = sorted(vouched, key=lambda s: (-vouched[s], s))
+    evidence = np.array([vouched[s] for s in positive])
     pick = lambda xs, k: [xs[i] for i in sorted(rng.permutation(len(xs))[:k])]
-    land = features(pick(positive, half) + pick(negative, LANDMARKS - half))
+    # the latest negatives come first: half of those landmarks are taken from them
+    land = features(positive[:half] + pick(negative[: len(positive) * 4], (LANDMARKS - half) // 2) + pick(negative, LANDMARKS - half - (LANDMARKS - half) // 2))
     values, vectors = np.linalg.eigh((land @ land.T).astype(np.float64))
     keep = values > 1e-6 * values.max()
     root = vectors[:, keep] / np.sqrt(values[keep])
     x = np.concatenate([features(part[i : i + 500]) @ land.T for part in (positive, negative) for i in range(0, len(part), 500)]) @ root
     y = np.concatenate([np.ones(len(positive)), -np.ones(len(negative))])
-    cost = np.where(y > 0, 0.5 / len(positive), 0.5 / len(negative))
+    cost = np.concatenate([0.5 * evidence / evidence.sum(), np.full(len(negative), 0.5 / len(negative))])
     xb = np.column_stack([x, np.full(len(x), 0.3)])
     w = np.zeros(xb.shape[1])
     for _ in range(25):  # Newton steps on the strings inside the margin
@@ -221,6 +257,106 @@ def document_inputs(offsets: np.ndarray, at: np.ndarray, margin: float) -> np.nd
     return out
 
 
+def stretches_of(strings: list[str]) -> list[str]:
+    """What of each string is scored: all of it if it is short, else stretches of every length that overlap by half."""
+    out: dict[str, None] = {}
+    for s in strings:
+        if len(s) <= STRETCHES[-1]:
+            out[s] = None
+        for w in STRETCHES:
+            if len(s) > w:
+                for a in range(0, len(s) - w + 1, max(1, w // 2)):
+                    out[s[a : a + w]] = None
+    return list(out)
+
+
+class Fragments:
+    """Letter fragments of one length of every string, as numbers, and where each stands."""
+
+    def __init__(self, strings: list[str], length: int):
+        letters, first, sizes = coded(strings)
+        n = len(letters) - SPAN
+        code, whole = np.zeros(n, np.int64), np.ones(n, bool)
+        for k in range(length):
+            code = code * LETTERS + letters[k : k + n]
+            whole &= letters[k : k + n] != LETTERS - 1
+        at = np.nonzero(whole)[0]
+        self.code = code[at]
+        self.owner = np.searchsorted(first, at, side="right") - 1
+        self.place = at - first[self.owner]
+        self.begin = np.searchsorted(self.owner, np.arange(len(strings) + 1))
+
+    def of(self, strings: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Fragments of some strings, and whether they stand there at least twice."""
+        sizes = self.begin[strings + 1] - self.begin[strings]
+        ends = np.cumsum(sizes)
+        code, times = np.unique(self.code[np.repeat(self.begin[strings] - ends + sizes, sizes) + np.arange(int(sizes.sum()))], return_counts=True)
+        return code, times > 1
+
+
+def beyond_chance(pos: np.ndarray, neg: np.ndarray, n_pos: int, n_neg: int) -> np.ndarray:
+    """How surely each fragment is no chance; nothing where its share is not RATIO times that of clean documents."""
+    expected = (neg + 0.5) / (n_neg + 1) * n_pos
+    some = np.maximum(pos, 0.5)
+    sure = some * np.log(some / expected) - (some - expected) - np.log(max(1, 2 * len(pos)))
+    return np.where((pos >= max(2, LEAST_SHARE * n_pos)) & (pos >= RATIO * expected), sure, -np.inf)
+
+
+def telling_fragments(found: Fragments, strings: list[np.ndarray], y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Fragments that toxic documents hold, or hold at least twice, much more often than clean ones, and how sure that is."""
+    held = [found.of(b) for b, toxic in zip(strings, y, strict=True) if toxic]
+    every, twice = np.concatenate([c for c, _ in held]), np.concatenate([t for _, t in held])
+    code, at, pos = np.unique(every, return_inverse=True, return_counts=True)
+    pos2 = np.bincount(at, weights=twice, minlength=len(code))
+    often = pos >= max(2, LEAST_SHARE * int(y.sum()))
+    code, pos, pos2 = code[often], pos[often], pos2[often]
+    neg, neg2 = np.zeros(len(code)), np.zeros(len(code))
+    if len(code):
+        for b, toxic in zip(strings, y, strict=True):
+            if not toxic:
+                own, two = found.of(b)
+                at = np.minimum(np.searchsorted(code, own), len(code) - 1)
+                same = code[at] == own
+                neg[at[same]] += 1
+                neg2[at[same & two]] += 1
+    n_pos, n_neg = int(y.sum()), int((~y).sum())
+    sure = np.maximum(beyond_chance(pos, neg, n_pos, n_neg), beyond_chance(pos2, neg2, n_pos, n_neg))
+    keep = np.isfinite(sure)
+    return code[keep], sure[keep]
+
+
+def positive_strings(words: list[str], held: list[np.ndarray], y: np.ndarray) -> dict[str, float]:
+    """What telling fragments cover of strings in toxic documents (of each string, the surest and those half as sure) and how sure."""
+    toxic = np.zeros(len(words), bool)
+    for h, is_toxic in zip(held, y, strict=True):
+        if is_toxic:
+            toxic[h] = True
+    ranked = []
+    for length in FRAGMENTS:
+        found = Fragments(words, length)
+        ranked.append((found, *telling_fragments(found, held, y), length))
+    # where nothing is beyond chance, the best there is must do
+    least = min(0.0, max((float(sure.max()) for _, _, sure, _ in ranked if len(sure)), default=0.0))
+    places: dict[int, list[tuple[float, int, int]]] = {}
+    for found, code, sure, length in ranked:
+        order = np.argsort(code)
+        own, how = code[order], sure[order]
+        own, how = own[how >= least], how[how >= least]
+        if not len(own):
+            continue
+        at = np.minimum(np.searchsorted(own, found.code), len(own) - 1)
+        for i in np.nonzero((own[at] == found.code) & toxic[found.owner])[0].tolist():
+            places.setdefault(int(found.owner[i]), []).append((float(how[at[i]]), int(found.place[i]), int(found.place[i]) + length))
+    out: dict[str, float] = {}
+    for word, spots in places.items():
+        top, lo, hi = max(spots)
+        for how, a, b in sorted(spots, key=lambda s: -s[0]):
+            if how >= top / 2 and a <= hi and b >= lo and max(hi, b) - min(lo, a) <= STRETCHES[-1]:
+                lo, hi = min(lo, a), max(hi, b)
+        out[words[word][lo:hi]] = max(top - least, 0.0) + 1.0
+    return out
+
+
 def fit(texts: list[str], labels: np.ndarray) -> Model | float:
     """The model, or the rate of label 1 where there is nothing to tell apart."""
     y = np.asarray(labels, bool)
@@ -230,60 +366,39 @@ def fit(texts: list[str], labels: np.ndarray) -> Model | float:
     texts, y = [t for t, _ in seen], np.array([b for _, b in seen])
     offsets, index, words = split_strings([t.lower() for t in texts])
     clean = [w.strip(".,;:!?*$%&#|()[]\"'") for w in words]
-    bags = [set(index[a:b].tolist()) for a, b in zip(offsets, offsets[1:], strict=False)]
-    pos, neg = Counter(), Counter()
-    holders: dict[str, set[int]] = {}
-    for d, bag in enumerate(bags):
-        own = {clean[i] for i in bag if len(clean[i]) >= 3}
-        (pos if y[d] else neg).update(own)
-    rate = y.mean() / (1 - y.mean())
-    open_docs = {d for d in range(len(texts)) if y[d]}
-    chosen: list[str] = []
-    ranked = [w for w in pos if pos[w] >= 2 and pos[w] > 3 * rate * neg[w] + 1]
-    wanted = set(ranked)  # only these strings need their documents
-    for d in sorted(open_docs):
-        for w in {clean[i] for i in bags[d]} & wanted:
-            holders.setdefault(w, set()).add(d)
-    while open_docs and ranked:  # greedy cover of toxic documents by strings that clean ones lack
-        best = max(ranked, key=lambda w: (len(holders[w] & open_docs) - 2 * neg[w] * rate, w))
-        gain = len(holders[best] & open_docs)
-        if gain < 2:
-            break
-        chosen.append(best)
-        open_docs -= holders[best]
-        ranked = [w for w in ranked if len(holders[w] & open_docs) >= 2]
+    held = [index[a:b] for a, b in zip(offsets, offsets[1:], strict=False)]
+    bags = [np.unique(h) for h in held]
+    chosen = positive_strings(clean, held, y)
+    if not chosen:  # no two toxic documents share anything: all their strings are examples
+        chosen = dict.fromkeys(stretches_of([clean[i] for b in (bags[d] for d in np.nonzero(y)[0]) for i in b if len(clean[i]) >= 3]), 1.0)
     if not chosen:
         return float(y.mean())
-    frequent = [w for w in pos if pos[w] >= max(5, 0.02 * y.sum()) and neg[w] * rate * 20 <= pos[w]]
-    chosen = list(dict.fromkeys(chosen + frequent))
+    seen_in = np.bincount(np.concatenate([bags[d] for d in np.nonzero(~y)[0]]), minlength=len(words))
     rng = np.random.default_rng(5)
-    common = [w for w, _ in neg.most_common(NEGATIVES) if len(w) >= 3][: NEGATIVES // 2]
-    others = sorted({w for w in neg if len(w) >= 3} - set(common))
-    negatives = common + [others[i] for i in rng.permutation(len(others))[: NEGATIVES - len(common)]]
-    telling = lambda w: pos[w] > 3 * rate * neg[w] + 1
+    common = np.argsort(-seen_in, kind="stable")[: NEGATIVES // 2]
+    others = rng.permutation(np.nonzero(seen_in)[0])[: NEGATIVES // 2]
+    negatives = [w for w in stretches_of([clean[i] for i in dict.fromkeys([*common.tolist(), *others.tolist()]) if seen_in[i] and len(clean[i]) >= 3]) if w not in chosen]
+    if not negatives:
+        return float(y.mean())
     weights = train_machine(chosen, negatives)
     for _ in range(ROUNDS):
         score = string_scores(clean, weights)
-        positive: Counter = Counter()
-        hard: Counter = Counter()
-        for d, bag in enumerate(bags):
-            top = sorted(bag, key=lambda i: -score[i])[:2]
-            for i in top:
-                if len(clean[i]) >= 3:
-                    (positive if y[d] and score[i] > 0 and telling(clean[i]) else hard if not y[d] else Counter())[clean[i]] += 1
-        if not positive:
-            break
-        taken = list(dict.fromkeys([*frequent, *(w for w, _ in positive.most_common(1500))]))
-        wrong = [w for w, _ in hard.most_common(1500) if w not in positive]
-        weights = train_machine(taken, [w for w in negatives if w not in positive] + wrong)
+        hard = list({clean[i]: None for d in np.nonzero(~y)[0] for i in bags[d][np.argsort(-score[bags[d]])[:2]].tolist() if len(clean[i]) >= 3})
+        hard = [s[a:b] for lo in range(0, len(hard), 10_000) for s, a, b in zip(hard[lo : lo + 10_000], *stretch_scores(hard[lo : lo + 10_000], weights)[1:], strict=True)]
+        negatives = list(dict.fromkeys([w for w in hard if w not in chosen] + negatives))
+        weights = train_machine(chosen, negatives)
     score = best_scores(words, weights)
     at = score[index]
-    best = document_inputs(offsets, at, np.inf)[:, 1]
-    cut = np.unique(best)
+    tops = document_inputs(offsets, at, np.inf)
+    ranked = []
+    for top in (tops[:, 1], tops[:, 2]):  # the highest string of each text, and the second
+        cut = np.unique(top)
+        apart = np.searchsorted(np.sort(top[~y]), cut) / (~y).sum() - np.searchsorted(np.sort(top[y]), cut) / y.sum()
+        ranked.append((float(apart.max()), float(cut[int(np.argmax(apart))]), top))
+    _, upper, top = max(ranked, key=lambda r: r[0])
     # the cut that tells the classes apart best, moved down half way to what clean texts reach, for disguised forms
-    upper = float(max(cut, key=lambda c: (best[y] >= c).mean() - (best[~y] >= c).mean()))
-    lower = [b for b in best[~y] if b < upper]
-    margin = (upper + float(np.quantile(lower, 0.998))) / 2 if lower else upper - 1e-6
+    lower = top[~y][top[~y] < upper]
+    margin = (upper + float(np.quantile(lower, 0.998))) / 2 if len(lower) else upper - 1e-6
     x = document_inputs(offsets, at, margin)
     w = np.zeros(4)
     for _ in range(30):  # ridge-penalised Newton steps
@@ -340,14 +455,25 @@ def held_out(doc_id) -> F.Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
+def _fit_in_task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    parts = [b for b in batches if len(b)]
+    if parts:
+        rows = pd.concat(parts).sort_values(["text", "toxic"], kind="stable")
+        yield pd.DataFrame({"model": [pickle.dumps(fit(rows["text"].tolist(), rows["toxic"].to_numpy() > 0))]})
+
+
 def fitted(docs: DataFrame, labels: DataFrame) -> Model | float:
     """Model from labelled rows outside the held-out fold."""
-    src = documents_of(docs)
     marks = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     marks = marks.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_DOCS)
-    rows = src.join(F.broadcast(marks), "doc_id").select("text", "toxic").toPandas()
-    rows = rows.sort_values(["text", "toxic"], kind="stable")
-    return fit(rows["text"].tolist(), rows["toxic"].to_numpy() > 0)
+    rows = documents_of(docs).join(F.broadcast(marks), "doc_id")
+    # in the sample's order, up to the bound in bytes: a window over the sample alone, without the texts
+    order = Window.orderBy(F.xxhash64("doc_id"), "doc_id", "size")
+    sizes = rows.select("doc_id", F.octet_length("text").alias("size")).withColumn("before", F.sum("size").over(order) - F.col("size"))
+    within = sizes.groupBy("doc_id").agg(F.max("before").alias("before")).where(F.col("before") < TRAIN_BYTES).select("doc_id")
+    sample = rows.join(F.broadcast(within), "doc_id").select("text", "toxic").coalesce(1)
+    got = sample.mapInPandas(_fit_in_task, "model binary").collect()
+    return pickle.loads(got[0]["model"]) if got else 0.0
 
 
 def with_scores(docs: DataFrame, model: Model | float) -> DataFrame:
