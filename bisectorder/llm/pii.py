@@ -77,7 +77,7 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
             end = m.end()
         at = text.find("@", max(at + 1, end))
     for m in _IP.finditer(text):
-        if all(len(p.lstrip("0")) < 4 and int(p) <= 255 for p in m.group().split(".")):
+        if all(len(p) < 4 and int(p or "0") <= 255 for p in (q.lstrip("0") for q in m.group().split("."))):
             out.append(("ip", m.start(), m.end()))
     for m in _CARD.finditer(text):
         digits = re.sub(r"[^0-9]", "", m.group())
