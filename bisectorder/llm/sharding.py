@@ -19,6 +19,7 @@ empty table gives an empty result; other columns can travel along (``carry``).
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,8 +29,11 @@ from pyspark.sql import functions as F
 
 from .common import checkpoint_root
 
-#: Rows of a bucket at most.
-BUCKET_ROWS = 4096
+#: Rows of a bucket, until there are MAX_BUCKETS of them; with more rows buckets grow, so that a task's row of the
+#: matrix stays short (3e10 documents give buckets of 2 million narrow rows).
+BUCKET_ROWS, MAX_BUCKETS = 4096, 16_384
+#: Fixed value: the generator's hypergeometric draws take sums below this.
+LARGEST_DRAW = 10**9
 
 
 def destination_sizes(total: int, shards: int, bucket_rows: int = BUCKET_ROWS) -> list[tuple[int, int, int]]:
@@ -46,6 +50,49 @@ def destination_sizes(total: int, shards: int, bucket_rows: int = BUCKET_ROWS) -
     return out
 
 
+def drawn(rng: np.random.Generator, columns: np.ndarray, take: int) -> np.ndarray:
+    """How many of ``take`` rows fall into each column: a multivariate hypergeometric draw of any size.
+
+    Columns that hold more rows together than the generator takes at once are halved, and one draw of two
+    colours tells how many rows go to either half.
+    """
+    out = np.zeros(len(columns), np.int64)
+    stack = [(0, len(columns), int(take))]
+    before = np.concatenate([[0], np.cumsum(columns)])
+    while stack:
+        lo, hi, n = stack.pop()
+        if hi - lo == 1:
+            out[lo] = n
+        elif int(before[hi] - before[lo]) < LARGEST_DRAW:
+            out[lo:hi] = rng.multivariate_hypergeometric(columns[lo:hi], n, method="marginals")
+        else:
+            mid = (lo + hi) // 2
+            left = two_colours(rng, int(before[mid] - before[lo]), int(before[hi] - before[mid]), n)
+            stack += [(lo, mid, left), (mid, hi, n - left)]
+    return out
+
+
+def two_colours(rng: np.random.Generator, good: int, bad: int, take: int) -> int:
+    """Number of good ones among ``take`` drawn of good + bad without replacement.
+
+    The generator's limit is passed by inversion: probabilities of neighbouring counts have a simple ratio,
+    so from the most probable count outwards they add up until the uniform number is reached.
+    """
+    if good < LARGEST_DRAW and bad < LARGEST_DRAW and take < LARGEST_DRAW:
+        return int(rng.hypergeometric(good, bad, take))
+    lo, hi = max(0, take - bad), min(take, good)
+    mode = min(hi, max(lo, (take + 1) * (good + 1) // (good + bad + 2)))
+    # twelve deviations either side hold all but about 1e-32 of the mass
+    spread = math.sqrt(max(1.0, take * (good / (good + bad)) * (bad / (good + bad)) * (good + bad - take) / max(1, good + bad - 1)))
+    lo, hi = max(lo, mode - int(12 * spread) - 2), min(hi, mode + int(12 * spread) + 2)
+    ratio = lambda k: ((good - k) / (k + 1.0)) * ((take - k) / (bad - take + k + 1.0))  # noqa: E731 - of the chances of k + 1 and k
+    right = np.cumprod(ratio(np.arange(mode, hi, dtype=np.float64)))
+    left = np.cumprod(1.0 / ratio(np.arange(mode - 1, lo - 1, -1, dtype=np.float64)))
+    chance = np.concatenate([left[::-1], [1.0], right])
+    total = np.cumsum(chance)
+    return lo + int(np.searchsorted(total, rng.random() * total[-1], side="right").clip(0, len(total) - 1))
+
+
 def matrix_row(sizes: list[int], columns: np.ndarray, index: int, seed: int) -> np.ndarray:
     """Row ``index`` of the communication matrix, derived alone.
 
@@ -56,7 +103,7 @@ def matrix_row(sizes: list[int], columns: np.ndarray, index: int, seed: int) ->
     while hi - lo > 1:
         mid = (lo + hi) // 2
         rng = np.random.default_rng([seed, lo, hi])
-        first = rng.multivariate_hypergeometric(left, int(before[mid] - before[lo]), method="marginals")
+        first = drawn(rng, left, int(before[mid] - before[lo]))
         lo, hi, left = (lo, mid, first) if index < mid else (mid, hi, left - first)
     return left
 
@@ -74,7 +121,7 @@ def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 0, bucket_rows:
     sizes = [of[p] for p in sorted(of)]
     rank_of = {p: i for i, p in enumerate(sorted(of))}
     total = sum(sizes)
-    plan = destination_sizes(total, shards, bucket_rows)
+    plan = destination_sizes(total, shards, max(bucket_rows, -(-total // MAX_BUCKETS)))
     columns = np.array([n for _, _, n in plan], dtype=np.int64)
     shared = spark.sparkContext.broadcast((rank_of, sizes, columns, plan))
 
@@ -85,12 +132,12 @@ def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 0, bucket_rows:
             if not len(pdf):
                 continue
             if wanted is None:
-                me = ranks[int(pdf["part"].iloc[0])]
+                me = ranks[int(pdf["__part"].iloc[0])]
                 row = matrix_row(all_sizes, cols, me, seed)
                 wanted = np.repeat(np.arange(len(cols), dtype=np.int32), row)
                 np.random.default_rng([seed, 1, me]).shuffle(wanted)
             n = len(pdf)
-            pdf = pdf.drop(columns="part")
+            pdf = pdf.drop(columns="__part")
             pdf["__bucket"] = wanted[at : at + n]
             spot = [places[b] for b in wanted[at : at + n]]
             pdf["__shard"] = np.array([s for s, _, _ in spot], np.int32)
@@ -101,7 +148,7 @@ def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 0, bucket_rows:
             yield pdf
 
     schema = StructType([*df.schema.fields]).add("__bucket", IntegerType()).add("__shard", IntegerType()).add("__first", LongType()).add("__from", IntegerType()).add("__rank", LongType())
-    dealt = fixed.withColumn("part", F.spark_partition_id()).mapInPandas(deal, schema)
+    dealt = fixed.withColumn("__part", F.spark_partition_id()).mapInPandas(deal, schema)
     # a bucket's rows meet here; the order within is a second permutation, by keys that depend on the row's origin only
     w = Window.partitionBy("__bucket").orderBy(F.xxhash64(F.lit(seed), "__from", "__rank"), "__from", "__rank")
     placed = dealt.withColumn("__k", F.row_number().over(w) - 1)
