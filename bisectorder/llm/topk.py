@@ -23,6 +23,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import through_table
+
 #: Numbers of segments, coarse to fine.
 RESOLUTIONS = (4, 16)
 #: Queries handled in one pass over the rows: at most this many are held by a task.
@@ -140,6 +142,9 @@ def nearest(rows: DataFrame, is_query, k: int = 5, scale: int = 256) -> DataFram
     ``is_query`` is a predicate on ``vec_id``.  Queries are read in blocks of at most
     QUERY_BLOCK, cut by id ranges; each block is broadcast (its size is fixed) and meets
     all rows where they lie, without a shuffle of rows; only k rows a query and task travel.
+    With several blocks, one is searched and its result written before the next is read, so the
+    driver holds one block at a time.  Query rows that share an id are searched each, and their
+    id's result is the best of all.
     """
     spark = rows.sparkSession
     base = quantised(rows, scale)
@@ -156,7 +161,7 @@ def nearest(rows: DataFrame, is_query, k: int = 5, scale: int = 256) -> DataFram
         part = part.where(F.col("vec_id") > F.lit(int(lo))) if lo is not None else part
         part = part.where(F.col("vec_id") <= F.lit(int(hi))) if hi is not None else part
         got: dict[int, list] = {}
-        for r in part.dropDuplicates(["vec_id"]).collect() if n else []:
+        for r in part.collect() if n else []:
             got.setdefault(len(r["vec"]), []).append(r)
         packed = [
             (np.array([r["vec_id"] for r in rs], np.int64), np.array([r["vec"] for r in rs], np.int64).reshape(len(rs), length))
@@ -164,6 +169,9 @@ def nearest(rows: DataFrame, is_query, k: int = 5, scale: int = 256) -> DataFram
         ]
         block = spark.sparkContext.broadcast(packed)
         piece = base.mapInPandas(_searcher(block, k), "query_id long, vec_id long, score long")
+        if blocks > 1:
+            piece = through_table(piece, "neighbours")
+            block.unpersist()
         found = piece if found is None else found.unionAll(piece)
     w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -215,6 +215,38 @@ def test_secrets_against_plain_patterns(spark, rows):
     assert clean[302] == "TOKEN = abc" and "abc123xyz" not in clean[301] and clean[307] == "[SECRET]" and clean[308] is None
 
 
+def test_secrets_with_very_many_matches_and_clashing_names(spark):
+    text = "x password=abcdef12 " * 5000 + "AKIA" + "Z" * 20
+    df = spark.createDataFrame([(1, text, "own", "kept"), (2, "plain", "own", "kept")], "doc_id long, text string, findings string, blob string")
+    row = {r["doc_id"]: r for r in secrets.find_secrets(df).collect()}
+    assert row[1]["n_assign"] == 5000 and row[1]["n_access"] == 1 and row[1]["spans"].startswith("assign:2:19,assign:22:39,")
+    assert row[1]["spans"].endswith(f"access:{len(text) - 24}:{len(text)}") and row[2]["spans"] == ""
+    clean = {r["doc_id"]: r for r in secrets.redact(df).collect()}
+    assert clean[1]["text"] == "x [SECRET] " * 5000 + "[SECRET]" and clean[1]["findings"] == "own" and clean[2]["blob"] == "kept"
+    found, _ = secrets.scan_versions(df, "text")
+    assert found.columns == ["doc_id", "text", "blob", "findings"]
+
+
+def test_very_long_digit_runs():
+    assert pii.base_spans("1" * 6000 + ".1.2.3") == [] and pii.base_spans("0" * 6000 + "1.1.2.3") == [("ip", 0, 6007)]
+
+
+def test_draws_beyond_the_generators_limit(monkeypatch):
+    rng = np.random.default_rng(4)
+    assert int(sharding.drawn(rng, np.array([3 * 10**9, 10**9, 5]), 2 * 10**9).sum()) == 2 * 10**9
+    monkeypatch.setattr(sharding, "LARGEST_DRAW", 10)
+    got = np.array([sharding.two_colours(rng, 40, 60, 30) for _ in range(4000)])
+    assert abs(got.mean() - 12) < 0.2 and abs(got.var() - 30 * 0.4 * 0.6 * 70 / 99) < 0.5
+    rows = [sharding.matrix_row([30, 50, 20], np.array([60, 40]), i, 3) for i in range(3)]
+    assert [int(r.sum()) for r in rows] == [30, 50, 20] and sum(rows).tolist() == [60, 40]
+
+
+def test_queries_that_share_an_id_are_all_searched(spark):
+    rows = [(50, [1.0, 0.0]), (50, [0.0, 1.0]), (1, [3.0, 0.0]), (2, [0.0, 4.0])]
+    got = topk.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") % 50 == 0, 2).orderBy("rank").collect()
+    assert [(r["vec_id"], r["score"]) for r in got] == [(2, 4 * 65536), (1, 3 * 65536)]
+
+
 def test_ledger_scans_only_what_is_new(spark):
     one = spark.createDataFrame([("a", 1, "token=abcdef"), ("b", 1, "clean")], "path string, version int, text string")
     _, ledger = secrets.scan_versions(one, "text")
