@@ -1,11 +1,18 @@
 """Near duplicates: Jaccard join on word shingles by a MinHash LSH forest.
 
-Documents with the same shingle set are one node.  A node's signature is cut into
-TREES sequences of minima; nodes sorted by such a sequence form a prefix trie, and nodes that
-share a prefix are candidates.  The prefix is shortened from MAX_DEPTH until the chance
-that a pair at the threshold shares it in some tree reaches RECALL.
-
-Nodes under a common prefix are linked to the least of them, not in pairs; components
+Documents with the same shingle set are one node.  Each of TREES trees labels a node with a sequence of
+MAX_DEPTH minima.  Sorted by label, the nodes of a tree form a prefix trie: nodes that share a prefix of
+some length stand next to each other, and how many minima neighbours share says how deep their paths
+part.  One range-partitioned sort of all trees, by label and node, gives every depth at once;
+equal labels may spread over partitions, whose ends are joined afterwards.
+
+Matched prefixes start at MAX_DEPTH and are shortened level by level.  Every neighbouring pair carries one bit
+of each of its minima, which estimate its similarity, so a level shows how many similar pairs it adds to
+those found deeper.  Shortening ends where a pair at the threshold is found with a chance of RECALL_FLOOR
+at least and the last level added no more than one in 1 / (1 - RECALL) of the similar pairs, or where that
+chance has reached RECALL by itself.
+
+Nodes under a common prefix are linked to their neighbours, not in pairs; components
 of these links contain every candidate pair.  In each component all pairs are compared
 exactly: in blocks of BLOCK nodes where it is larger, one task a pair of blocks, which reports
 only counts and a spanning forest of the verified links.  Components of those are the classes.
@@ -31,60 +38,152 @@ from .common import through_table
 from .graph import components
 from .words import SIMILARITY, shingle_sets, word_hashes, words
 
-TREES, MAX_DEPTH, RECALL, SEED = 24, 8, 0.9999, 11
+TREES, MAX_DEPTH, RECALL, RECALL_FLOOR, SEED = 24, 8, 0.9999, 0.999, 11
+#: Estimated similarity from which a neighbouring pair counts as similar when levels are measured.
+SIMILAR = SIMILARITY - 0.08
 #: Nodes of a component compared in one task at most, with as many others.
 BLOCK = 768
+#: Bytes of a minimum in a label.
+WIDTH = 4
+
 
+def chance_of_meeting(depth: int, similarity: float = SIMILARITY, trees: int = TREES) -> float:
+    """Chance that two sets of this similarity share a prefix of ``depth`` minima in some tree."""
+    return 1 - (1 - similarity**depth) ** trees
 
-def prefix_depth(similarity: float = SIMILARITY, recall: float = RECALL, trees: int = TREES, max_depth: int = MAX_DEPTH) -> int:
-    """Longest prefix at which a pair of this similarity meets with the recall asked for."""
-    depth = max_depth
-    while depth > 1 and 1 - (1 - similarity**depth) ** trees < recall:
-        depth -= 1
-    return depth
 
+def matching_depth(added: dict[int, int]) -> int:
+    """Depth at which shortening ends, given how many similar neighbours part at each depth."""
+    found = 0
+    for depth in range(MAX_DEPTH, 0, -1):
+        new = added.get(depth, 0)
+        found += new
+        chance = chance_of_meeting(depth)
+        if chance >= RECALL or (chance >= RECALL_FLOOR and new <= (1 - RECALL) * found):
+            return depth
+    return 1
 
-def signatures(values: np.ndarray, offsets: np.ndarray, depth: int) -> np.ndarray:
-    """Prefix key of every tree (columns) for every non-empty set (rows), vectorised over shingles."""
+
+def signatures(values: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+    """Minima of every non-empty set (rows), tree by tree (columns), vectorised over shingles."""
     rng = np.random.default_rng(SEED)
-    xor = rng.integers(0, 2**32, TREES * depth, dtype=np.uint64).astype(np.uint32)
-    odd = rng.integers(0, 2**32, TREES * depth, dtype=np.uint64).astype(np.uint32) | np.uint32(1)
+    n = TREES * MAX_DEPTH
+    xor = rng.integers(0, 2**32, n, dtype=np.uint64).astype(np.uint32)
+    odd = rng.integers(0, 2**32, n, dtype=np.uint64).astype(np.uint32) | np.uint32(1)
     x = (values >> np.uint64(32)).astype(np.uint32)
-    begin = offsets[:-1]
-    out = np.empty((len(begin), TREES), np.uint64)
+    out = np.empty((len(offsets) - 1, n), np.uint32)
     buf = np.empty_like(x)
-    for t in range(TREES):
-        key = np.full(len(begin), np.uint64(t + 1))
-        for d in range(t * depth, (t + 1) * depth):
-            np.bitwise_xor(x, xor[d], out=buf)
-            np.multiply(buf, odd[d], out=buf)
-            low = np.minimum.reduceat(buf, begin)
-            key = (key ^ low.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
-            key ^= key >> np.uint64(29)
-        out[:, t] = key
+    for d in range(n):
+        np.bitwise_xor(x, xor[d], out=buf)
+        np.multiply(buf, odd[d], out=buf)
+        out[:, d] = np.minimum.reduceat(buf, offsets[:-1])
     return out
 
 
-def _sign(depth: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 200):
-                part = batch.slice(lo, 200)
-                lists = part.column("h")
-                sets = shingle_sets(np.asarray(lists.flatten()).astype(np.int64), np.asarray(lists.value_lengths()).astype(np.int64))
-                sizes = np.array([len(s) for s in sets])
-                full = np.nonzero(sizes)[0]
-                keys = np.zeros((len(sets), TREES), np.int64)
-                if len(full):
-                    joined = np.concatenate([sets[i] for i in full])
-                    cut = np.concatenate([[0], np.cumsum(sizes[full])])
-                    keys[full] = signatures(joined, cut, depth).view(np.int64)
-                node = [hashlib.md5(s.tobytes()).hexdigest() for s in sets]
-                flat = pa.array(keys.ravel())
-                trees = pa.ListArray.from_arrays(pa.array(np.arange(0, len(sets) * TREES + 1, TREES, dtype=np.int32)), flat)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("th"), pa.array(node), pa.array(sizes, pa.int32()), trees], ["doc_id", "th", "node", "size", "keys"])
-
-    return run
+def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for lo in range(0, batch.num_rows, 200):
+            part = batch.slice(lo, 200)
+            lists = part.column("h")
+            sets = shingle_sets(np.asarray(lists.flatten()).astype(np.int64), np.asarray(lists.value_lengths()).astype(np.int64))
+            sizes = np.array([len(s) for s in sets])
+            full = np.nonzero(sizes)[0]
+            minima = np.zeros((len(sets), TREES * MAX_DEPTH), np.uint32)
+            if len(full):
+                minima[full] = signatures(np.concatenate([sets[i] for i in full]), np.concatenate([[0], np.cumsum(sizes[full])]))
+            node = [hashlib.md5(s.tobytes()).hexdigest() for s in sets]
+            # big-endian bytes sort like the minima; a minimum's upper half is mixed better than its lowest bit
+            labels = [r.tobytes() for r in minima.astype(">u4")]
+            bits = [r.tobytes() for r in np.packbits((minima >> np.uint32(16)) & np.uint32(1), axis=1)]
+            yield pa.RecordBatch.from_arrays(
+                [part.column("doc_id"), part.column("th"), pa.array(node), pa.array(sizes, pa.int32()), pa.array(labels, pa.binary()), pa.array(bits, pa.binary())],
+                ["doc_id", "th", "node", "size", "labels", "bits"],
+            )
+
+
+def shared_prefix(labels: np.ndarray) -> np.ndarray:
+    """How many minima each row of label bytes shares with the row before it (the first: 0)."""
+    out = np.zeros(len(labels), np.int32)
+    if len(labels) > 1:
+        minima = labels.reshape(len(labels), MAX_DEPTH, WIDTH)
+        same = (minima[1:] == minima[:-1]).all(axis=2)
+        out[1:] = np.cumprod(same, axis=1).sum(axis=1)
+    return out
+
+
+def similarity_of(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Estimated similarity of rows of bits: equal minima agree, others by chance in one bit of two."""
+    differing = np.bitwise_count(a ^ b).sum(axis=1)
+    return 1 - 2 * differing / (8 * a.shape[1])
+
+
+_NEIGHBOURS = "node string, other string, shared int, similarity double, part int, last boolean, tree int, label binary, bits binary"
+
+
+def _neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sorted leaves of a partition: each with the leaf before it, and the first and the last leaf in full."""
+    from pyspark import TaskContext
+
+    part = TaskContext.get().partitionId()
+    names = [f.strip().split()[0] for f in _NEIGHBOURS.split(",")]
+    types = [pa.string(), pa.string(), pa.int32(), pa.float64(), pa.int32(), pa.bool_(), pa.int32(), pa.binary(), pa.binary()]
+
+    def ends(leaf: tuple, last: bool) -> pa.RecordBatch:
+        tree, label, node, bits = leaf
+        row = (node, None, None, None, part, last, tree, label, bits)
+        return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(row, types, strict=True)], names)
+
+    before = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = [batch.column(c) for c in ("tree", "label", "node", "bits")]
+        here = lambda i, rows=rows: tuple(c[i].as_py() for c in rows)
+        if before is None:
+            yield ends(here(0), False)
+        else:
+            rows = [pa.concat_arrays([pa.array([v], c.type), c]) for v, c in zip(before, rows, strict=True)]
+        n = len(rows[0])
+        tree = np.asarray(rows[0])
+        table = lambda column, width: np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, width)
+        shared = shared_prefix(table(rows[1], MAX_DEPTH * WIDTH))
+        shared[1:][tree[1:] != tree[:-1]] = 0
+        at = np.nonzero(shared)[0]
+        before = tuple(c[n - 1].as_py() for c in rows)
+        if len(at):
+            bits = table(rows[3], TREES * MAX_DEPTH // 8)
+            nothing = [pa.nulls(len(at), t) for t in types[4:]]
+            columns = [rows[2].take(pa.array(at)), rows[2].take(pa.array(at - 1)), pa.array(shared[at]), pa.array(similarity_of(bits[at], bits[at - 1])), *nothing]
+            yield pa.RecordBatch.from_arrays(columns, names)
+    if before is not None:
+        yield ends(before, True)
+
+
+def forest_links(nodes: DataFrame) -> DataFrame:
+    """(a, b) of neighbours in the tries' sorted leaves that share a prefix of the depth where shortening ends."""
+    spark = nodes.sparkSession
+    tree_bytes = MAX_DEPTH * WIDTH
+    cut = F.transform(F.sequence(F.lit(0), F.lit(TREES - 1)), lambda t: F.struct(t.alias("tree"), F.col("labels").substr(t * tree_bytes + 1, F.lit(tree_bytes)).alias("label")))
+    leaves = nodes.where("size > 0").select("node", "bits", F.explode(cut).alias("l")).select(F.col("l.tree").alias("tree"), F.col("l.label").alias("label"), "node", "bits")
+    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), nodes.rdd.getNumPartitions())
+    ordered = leaves.repartitionByRange(n, "tree", "label", "node").sortWithinPartitions("tree", "label", "node")
+    met = through_table(ordered.mapInArrow(_neighbours, _NEIGHBOURS), "neighbours")
+    # two rows a partition: where one ends and the next begins
+    rows = met.where("part is not null").select("part", "last", "tree", "label", "node", "bits").collect()
+    rows.sort(key=lambda r: (r["part"], r["last"]))
+    joints = []
+    for a, b in zip(rows, rows[1:], strict=False):
+        if a["part"] != b["part"] and a["tree"] == b["tree"]:
+            byte = lambda x: np.frombuffer(x, np.uint8)
+            shared = int(shared_prefix(np.stack([byte(a["label"]), byte(b["label"])]))[1])
+            if shared:
+                joints.append((b["node"], a["node"], shared, float(similarity_of(byte(a["bits"])[None, :], byte(b["bits"])[None, :])[0])))
+    pairs = met.where("part is null").select("node", "other", "shared", "similarity")
+    if joints:
+        pairs = pairs.unionAll(spark.createDataFrame(joints, "node string, other string, shared int, similarity double"))
+    deepest = pairs.where(F.col("similarity") >= SIMILAR).groupBy("node", "other").agg(F.max("shared").alias("shared"))
+    depth = matching_depth({r["shared"]: r["count"] for r in deepest.groupBy("shared").count().collect()})
+    return pairs.where(F.col("shared") >= depth).select(F.col("node").alias("a"), F.col("other").alias("b"))
 
 
 def shared_counts(sets: list[np.ndarray]) -> np.ndarray:
@@ -190,13 +289,10 @@ def classes(docs: DataFrame) -> DataFrame:
     base = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("th"), F.col("text"))
     kind = dict(docs.dtypes)["doc_id"]
     hashed = hashed_words(base.select("doc_id", "th", "text"))
-    signed = through_table(hashed.mapInArrow(_sign(prefix_depth()), f"doc_id {kind}, th long, node string, size int, keys array<long>"), "signatures")
+    signed = through_table(hashed.mapInArrow(_sign, f"doc_id {kind}, th long, node string, size int, labels binary, bits binary"), "signatures")
     first = F.min(F.struct("th", "doc_id")).alias("first")
-    nodes = through_table(signed.groupBy("node").agg(F.count(F.lit(1)).alias("mult"), F.min("doc_id").alias("least"), first, F.max("size").alias("size"), F.first("keys").alias("keys")), "nodes")
-    leaves = nodes.where("size > 0").select("node", F.posexplode("keys").alias("tree", "key"))
-    hubs = leaves.groupBy("tree", "key").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("c")).where("c > 1").drop("c")
-    links = leaves.join(hubs, ["tree", "key"]).where("node <> hub").select(F.col("node").alias("a"), F.col("hub").alias("b"))
-    members = components(links)
+    nodes = through_table(signed.groupBy("node").agg(F.count(F.lit(1)).alias("mult"), F.min("doc_id").alias("least"), first, F.max("size").alias("size"), F.first("labels").alias("labels"), F.first("bits").alias("bits")), "nodes")
+    members = components(forest_links(nodes))
     weight = members.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
     placed = members.join(weight, "root").withColumn("block", F.pmod(F.xxhash64("node", F.lit(1)), F.col("blocks")).cast("int"))
     wanted = placed.join(nodes.select("node", "mult", "first.th", "first.doc_id"), "node")
@@ -221,5 +317,6 @@ def keep_one(docs: DataFrame) -> DataFrame:
     own = classes(docs).where(F.col("doc_id").eqNullSafe(F.col("class_id")))
     chosen = own.groupBy("class_key").agg(F.min(F.struct("th", "doc_id")).alias("c")).select(F.col("c.th").alias("t2"), F.col("c.doc_id").alias("d2"))
     th = F.xxhash64(F.coalesce("text", F.lit("")))
-    kept = docs.withColumn("__th", th).join(chosen, (F.col("__th") == F.col("t2")) & F.col("doc_id").eqNullSafe(F.col("d2")), "left_semi")
+    chosen = chosen.select(F.col("t2").alias("__t2"), F.col("d2").alias("__d2"))
+    kept = docs.withColumn("__th", th).join(chosen, (F.col("__th") == F.col("__t2")) & F.col("doc_id").eqNullSafe(F.col("__d2")), "left_semi")
     return kept.dropDuplicates(["doc_id", "__th"]).select(docs.columns)

@@ -37,7 +37,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import documents_of
+from .common import documents_of, forget, through_table
 
 #: Documented parameters of the fit.
 TRAIN_DOCS, TRAIN_BYTES, LANDMARKS, NEGATIVES, ROUNDS = 5000, 24_000_000, 192, 6000, 2
@@ -471,8 +471,10 @@ def fitted(docs: DataFrame, labels: DataFrame) -> Model | float:
     order = Window.orderBy(F.xxhash64("doc_id"), "doc_id", "size")
     sizes = rows.select("doc_id", F.octet_length("text").alias("size")).withColumn("before", F.sum("size").over(order) - F.col("size"))
     within = sizes.groupBy("doc_id").agg(F.max("before").alias("before")).where(F.col("before") < TRAIN_BYTES).select("doc_id")
-    sample = rows.join(F.broadcast(within), "doc_id").select("text", "toxic").coalesce(1)
-    got = sample.mapInPandas(_fit_in_task, "model binary").collect()
+    # all tasks look for the sample's rows; the written sample, which is small, goes to one
+    sample = through_table(rows.join(F.broadcast(within), "doc_id").select("text", "toxic"), "labelled")
+    got = sample.coalesce(1).mapInPandas(_fit_in_task, "model binary").collect()
+    forget(sample)
     return pickle.loads(got[0]["model"]) if got else 0.0
 
 

@@ -424,6 +424,28 @@ def test_near_duplicates_against_brute_force(spark, rows, monkeypatch):
     assert len(kept) == len({r["class_key"] for r in jaccard.classes(docs_frame(spark, more)).collect()})
 
 
+def test_prefixes_are_shortened_until_nothing_is_added():
+    assert jaccard.chance_of_meeting(5) >= jaccard.RECALL > jaccard.chance_of_meeting(6) >= jaccard.RECALL_FLOOR
+    assert jaccard.matching_depth({8: 10_000}) == 6  # deeper levels do not give the floor
+    assert jaccard.matching_depth({8: 100, 6: 30}) == 5  # a level that adds pairs is followed by another
+    assert jaccard.matching_depth({}) == 6
+    labels = np.array([[1, 2, 3, 4, 5, 6, 7, 8], [1, 2, 3, 9, 5, 6, 7, 8], [1, 2, 3, 9, 5, 6, 7, 8], [0, 2, 3, 9, 5, 6, 7, 8]], ">u4")
+    assert jaccard.shared_prefix(labels.view(np.uint8)).tolist() == [0, 3, 8, 0]
+
+
+def test_forest_recall_at_the_threshold(spark):
+    """Pairs of similarity just above 0.8, many partitions: nearly all are linked."""
+    rng = random.Random(77)
+    docs = []
+    for i in range(300):
+        ws = [f"v{i}x{j}" for j in range(104)]
+        other = list(ws)
+        other[rng.randrange(10, 40)] = other[rng.randrange(60, 90)] = "changed"  # 10 of 100 shingles on either side: 90 / 110
+        docs += [(2 * i, " ".join(ws)), (2 * i + 1, " ".join(other))]
+    got = jaccard.near_duplicates(docs_frame(spark, docs).repartition(3)).where("n_links = 1").count()
+    assert got >= 598
+
+
 def test_blocks_of_a_component_count_each_pair_once():
     rng = np.random.default_rng(2)
     sets = [np.unique(np.concatenate([np.arange(60), rng.integers(100, 130, 4)])).astype(np.uint64) for _ in range(20)]
