@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 from .graph import BipartiteGraph, gaps, relabel
 
 RUN = 128
+#: Rows that a row may copy from, and rows coded together.
+COPY_WINDOW, CHUNK_ROWS = 7, 4096
 
 
 def bit_length(x: Column) -> Column:
@@ -209,16 +211,21 @@ def copied_bits(lists: list[list[int]], window: int = 7) -> list[int]:
 def _list_bits(g: BipartiteGraph, ordering: DataFrame, codec: str) -> DataFrame:
     total = ordering.count()
     if codec == "reference":
-        # rows in the order of their new number; windows do not reach over a task's first row
-        rows = g.incidence.join(ordering, "node").groupBy("pos").agg(F.sort_array(F.collect_list(F.pmod(F.xxhash64("feature"), F.lit(1 << 31)))).alias("list"))
-        rows = rows.repartitionByRange("pos").sortWithinPartitions("pos")
-
-        def copy(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            for pdf in batches:
-                lists = [[int(x) for x in v] for v in pdf["list"]]
-                yield pd.DataFrame({"m": [len(x) for x in lists], "b": copied_bits(lists)})
-
-        return rows.mapInPandas(copy, "m long, b long")
+        # rows in the order of their new number, in chunks; each chunk also gets the rows that its first ones may copy from
+        feats = g.incidence.groupBy("node").agg(F.sort_array(F.collect_list(F.pmod(F.xxhash64("feature"), F.lit(1 << 31)))).alias("list"))
+        rows = ordering.join(feats, "node", "left").select("pos", F.coalesce("list", F.array().cast("array<bigint>")).alias("list"))
+        own = rows.select("pos", "list", F.floor(F.col("pos") / CHUNK_ROWS).alias("c"))
+        ahead = own.where(F.col("pos") % CHUNK_ROWS >= CHUNK_ROWS - COPY_WINDOW).withColumn("c", F.col("c") + 1)
+
+        def copy(key, pdf: pd.DataFrame) -> pd.DataFrame:
+            pdf = pdf.sort_values("pos")
+            lists = [[int(x) for x in v] for v in pdf["list"]]
+            here = (pdf["pos"] >= int(key[0]) * CHUNK_ROWS).to_numpy()
+            bits = np.array(copied_bits(lists, COPY_WINDOW), np.int64)
+            full = here & np.array([len(x) > 0 for x in lists], bool)  # a row without features has no list to store
+            return pd.DataFrame({"m": [sum(len(x) for x, h in zip(lists, here, strict=True) if h)], "b": [int(bits[full].sum())]})
+
+        return own.unionByName(ahead).groupBy("c").applyInPandas(copy, "m long, b long")
     lists = relabel(g, ordering).groupBy("feature").agg(F.sort_array(F.collect_list("pos")).alias("list"))
     size = interpolative_bits if codec == "interpolative" else pef_bits
 

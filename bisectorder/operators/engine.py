@@ -81,18 +81,19 @@ def _local(o: Options, total: int, level: int, run: str):
 
 def to_local(incidence: DataFrame, state: DataFrame, o: Options, total: int, level: int, run: str) -> DataFrame:
     """Finish every section's subtree in a task of its own: one shuffle by section."""
-    forward = incidence.groupBy("node").agg(F.collect_list(F.xxhash64("feature")).alias("feats"))
+    forward = incidence.groupBy("node").agg(F.collect_list(F.col("feature").cast("long")).alias("feats"))
     rows = state.join(forward, "node", "left").select("lo", "node", "pos", "feats")
     return rows.groupBy("lo").applyInPandas(_local(o, total, level, run), _LOCAL_SCHEMA)
 
 
 def run_level(incidence: DataFrame, state: DataFrame, o: Options, level: int, run: str, log: list) -> DataFrame:
     """All passes of one level over all its sections; those without moves drop out."""
-    largest = state.agg(F.max("n")).first()[0] or 0
+    seen = state.agg(F.max("n").alias("n"), F.countDistinct("lo").alias("c")).first()
+    largest, sections = seen["n"] or 0, seen["c"]
     done = None
     for number in range(kernel.pass_cap(o)):
         t0 = time.time()
-        after = materialise(level_pass.run_pass(incidence, state, number, o, largest), "pass")
+        after = materialise(level_pass.run_pass(incidence, state, number, o, largest, sections), "pass")
         moved = after.groupBy("lo", "n").agg(F.sum(F.col("moved").cast("long")).alias("moved")).collect()  # one row a section
         t1 = time.time()
         log += [(run, level, r["lo"], r["n"], number, r["moved"], t0, t1) for r in moved]
@@ -138,7 +139,10 @@ def reorder(
     ordering = initial if initial is not None else orders.length_order(g)
     total = ordering.count()
     used = g if max_df_ratio is None and not min_df else filter_features(g, min_df, 1.0 if max_df_ratio is None else max_df_ratio)
-    incidence = used.incidence.select("node", "feature")
+    # written once: every pass reads it twice, and features need no more than a number
+    kind = dict(used.incidence.dtypes)["feature"]
+    feature = F.col("feature") if kind in ("int", "bigint") else F.xxhash64("feature").alias("feature")
+    incidence = materialise(used.incidence.select("node", feature), "incidence")
     log: list[tuple] = []
     if driver == "recursive" and local_from_level == "auto":
         local_from_level = 1_000

@@ -10,12 +10,34 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import materialise
 from .gains import UNIT, feature_biases
+from .graph import densify
 
 #: Sections with more nodes than this are selected by counting, not by ranking all.
 RANK_ALL = 100_000
 #: Bins of one counting round.
 BINS = 1024
+#: Sections whose limits or offsets are broadcast at most; with more of them each is small enough for a window.
+MAX_SECTIONS = 100_000
+
+
+def numbered_within(df: DataFrame, group: list[str], keys: list) -> DataFrame:
+    """``k``: place of each row in its group, from 1, without bringing a group to one task.
+
+    All rows are numbered by range partitions in the order of group and keys; a group's places begin at its
+    least number.  The groups must be few (MAX_SECTIONS): their first numbers are broadcast.
+    """
+    numbered = densify(df, [*[F.col(c) for c in group], *keys], "__i", "ranked")
+    first = numbered.groupBy(*group).agg(F.min("__i").alias("__first"))
+    return numbered.join(F.broadcast(first), group).withColumn("k", F.col("__i") - F.col("__first") + 1).drop("__i", "__first")
+
+
+def ranked_within(df: DataFrame, group: list[str], keys: list, large: bool) -> DataFrame:
+    """``k`` by a window, or by :func:`numbered_within` where groups are large."""
+    if large:
+        return numbered_within(df, group, keys)
+    return df.withColumn("k", F.row_number().over(Window.partitionBy(*group).orderBy(*keys)))
 
 
 def with_halves(state: DataFrame) -> DataFrame:
@@ -82,31 +104,31 @@ def select_by_counting(keyed: DataFrame, bins: int = BINS, band: int = RANK_ALL)
     return ranked.unionByName(sure).drop("a", "z", "want", "inside", "zone")
 
 
-def pairs_sorted(keyed: DataFrame) -> DataFrame:
+def pairs_sorted(keyed: DataFrame, large: bool = False) -> DataFrame:
     """Sort-pairing: k-th strongest leaver and k-th strongest enterer of each section that gain by trading."""
-    left = keyed.where("side = 0").withColumn("k", F.row_number().over(Window.partitionBy("lo").orderBy(F.desc("key"), F.desc("pos"))))
-    right = keyed.where("side = 1").withColumn("k", F.row_number().over(Window.partitionBy("lo").orderBy("key", "pos")))
+    left = ranked_within(keyed.where("side = 0"), ["lo"], [F.desc("key"), F.desc("pos")], large)
+    right = ranked_within(keyed.where("side = 1"), ["lo"], [F.col("key"), F.col("pos")], large)
     a = left.select("lo", "k", F.col("node").alias("left_node"), F.col("pos").alias("left_pos"), F.col("key").alias("left_key"))
     b = right.select("lo", "k", F.col("node").alias("right_node"), F.col("pos").alias("right_pos"), F.col("key").alias("right_key"))
     return a.join(b, ["lo", "k"]).where("left_key > right_key").withColumn("pair_gain", F.col("left_key") - F.col("right_key"))
 
 
-def select_sorted(keyed: DataFrame) -> DataFrame:
+def select_sorted(keyed: DataFrame, large: bool = False) -> DataFrame:
     """new_side by sort-pairing."""
-    p = pairs_sorted(keyed)
+    p = pairs_sorted(keyed, large)
     gone = p.select(F.col("left_node").alias("node"), F.lit(1).alias("t")).unionAll(p.select(F.col("right_node").alias("node"), F.lit(0).alias("t")))
     return keyed.join(gone, "node", "left").withColumn("new_side", F.coalesce("t", "side")).drop("t")
 
 
-def apply_exchange(selected: DataFrame, placement: str = "slot") -> DataFrame:
+def apply_exchange(selected: DataFrame, placement: str = "slot", large: bool = False) -> DataFrame:
     """k-th mover to the right and k-th mover to the left of a section trade slots."""
     movers = selected.where("new_side <> side")
     if placement == "strength":
         rank = F.when(F.col("side") == 0, -F.col("key")).otherwise(F.col("key"))
-        w = Window.partitionBy("lo", "side").orderBy(rank, F.when(F.col("side") == 0, -F.col("pos")).otherwise(F.col("pos")))
+        keys = [rank, F.when(F.col("side") == 0, -F.col("pos")).otherwise(F.col("pos"))]
     else:
-        w = Window.partitionBy("lo", "side").orderBy("pos")
-    ranked = movers.select("node", "lo", "side", "pos", F.row_number().over(w).alias("k"))
+        keys = [F.col("pos")]
+    ranked = ranked_within(movers, ["lo", "side"], keys, large).select("node", "lo", "side", "pos", "k")
     other = ranked.select("lo", (F.lit(1) - F.col("side")).alias("side"), "k", F.col("pos").alias("new_pos"))
     traded = ranked.join(other, ["lo", "side", "k"]).select("node", "new_pos")
     return selected.join(traded, "node", "left").withColumn("moved", F.col("new_pos").isNotNull()).withColumn("pos", F.coalesce("new_pos", "pos")).drop("new_pos")
@@ -118,16 +140,19 @@ def biased_keys(incidence: DataFrame, state: DataFrame, estimator: str, threshol
     return with_key(node_biases(incidence, stats, halves), threshold)
 
 
-def run_pass(incidence: DataFrame, state: DataFrame, number: int, o, largest: int = 0) -> DataFrame:
-    """State after one pass, with ``moved``."""
+def run_pass(incidence: DataFrame, state: DataFrame, number: int, o, largest: int = 0, sections: int = 1) -> DataFrame:
+    """State after one pass, with ``moved``; ``largest`` section and number of ``sections`` choose how movers are found."""
     keyed = biased_keys(incidence, state, o.estimator, o.cooling * number)
+    large = largest > RANK_ALL and sections <= MAX_SECTIONS
+    if large:  # biases are used several times below
+        keyed = materialise(keyed, "keyed")
     if o.pairing == "sort":
-        selected = select_sorted(keyed)
-    elif largest > RANK_ALL:
-        selected = select_by_counting(keyed)
+        selected = select_sorted(keyed, large)
+    elif large:
+        selected = materialise(select_by_counting(keyed), "selected")
     else:
         selected = select_by_rank(keyed)
-    return apply_exchange(selected, o.placement).select("node", "pos", "lo", "n", "moved")
+    return apply_exchange(selected, o.placement, large).select("node", "pos", "lo", "n", "moved")
 
 
 def descend(state: DataFrame) -> DataFrame:

@@ -101,12 +101,12 @@ def spearman(a: DataFrame, b: DataFrame) -> DataFrame:
     return j.agg(F.round(F.corr("pos", "pos_b"), 6).alias("rho"))
 
 
-def calibration(points: DataFrame) -> DataFrame:
-    """Fit of codec bits on loggap: points(codec, loggap, bits) -> r, line, and 95 % band half-width of the residuals."""
+def calibration(points: DataFrame, by: tuple[str, ...] = ("codec",)) -> DataFrame:
+    """Fit of codec bits on loggap: points(*by, loggap, bits) -> r, line, and 95 % band half-width of the residuals."""
     y, x = F.col("bits"), F.col("loggap")
     n = F.regr_count(y, x)
     ss = F.regr_syy(y, x) * (1 - F.regr_r2(y, x))
-    return points.groupBy("codec").agg(
+    return points.groupBy(*by).agg(
         n.alias("points"), F.round(F.corr(y, x), 6).alias("r"), F.round(F.regr_slope(y, x), 6).alias("slope"), F.round(F.regr_intercept(y, x), 6).alias("intercept"),
         F.round(F.lit(1.96) * F.sqrt(F.greatest(ss, F.lit(0.0)) / F.greatest(n - 2, F.lit(1))), 4).alias("band"),
     )

@@ -76,7 +76,7 @@ register("rewrite_sorted_part_supp", _rewrite, f"WITH {sg.graph_ctes('part_supp'
 # --- filters ---------------------------------------------------------------------------
 
 both("filter_lang_en", "SELECT doc_id, source, n_chars FROM documents WHERE lang = 'en' AND n_chars > 100")
-both("filter_predicates", "SELECT page_id, CASE WHEN length(url) > 30 THEN 'long' ELSE 'short' END AS kind, length(trim(url)) AS n FROM pages WHERE url IS NOT NULL AND url LIKE 'http%' AND page_id BETWEEN 10 AND 200 AND page_id NOT IN (11, 12)", "SELECT page_id, CASE WHEN length(url) > 30 THEN 'long' ELSE 'short' END AS kind, CAST(length(trim(url)) AS INTEGER) AS n FROM pages WHERE url IS NOT NULL AND url LIKE 'http%' AND page_id BETWEEN 10 AND 200 AND page_id NOT IN (11, 12)")
+both("filter_predicates", "SELECT page_id, CASE WHEN length(url) > 30 THEN 'long' ELSE 'short' END AS kind, length(trim(url)) AS n FROM pages WHERE url IS NOT NULL AND url LIKE 'http%' AND length(html) BETWEEN 100 AND 100000 AND length(url) NOT IN (0, 1)", "SELECT page_id, CASE WHEN length(url) > 30 THEN 'long' ELSE 'short' END AS kind, CAST(length(trim(url)) AS INTEGER) AS n FROM pages WHERE url IS NOT NULL AND url LIKE 'http%' AND length(html) BETWEEN 100 AND 100000 AND length(url) NOT IN (0, 1)")
 
 # --- joins -------------------------------------------------------------------------------
 
@@ -103,8 +103,8 @@ def _zero_bias(s, d):
 
 _BANDED = sg.graph_ctes("page_terms").replace("inc AS (", "inc0 AS (", 1) + ", inc AS (SELECT * FROM inc0 WHERE feature IN (SELECT feature FROM inc0 GROUP BY 1 HAVING count(*) >= 4 AND count(*) <= 0.1 * (SELECT count(*) FROM nodes)))"
 register("join_left_zero_bias", _zero_bias, f"WITH {_BANDED}, o AS ({sg.order_sql('identity')}), s0 AS (SELECT node, pos, CAST(0 AS BIGINT) AS lo, (SELECT count(*) FROM o) AS n FROM o), t AS ({sg.stats_sql('s0', 'face')}) SELECT node, bias FROM ({sg.bias_sql('s0', 't')})")
-both("join_full_orders", "SELECT coalesce(a.node, b.node) AS node, a.pos AS pos_a, b.pos AS pos_b FROM (SELECT * FROM o WHERE pos < 60) a FULL OUTER JOIN (SELECT * FROM o WHERE pos >= 30 AND pos < 90) b ON a.node = b.node")
-both("join_right_orders", "SELECT b.node, a.pos AS pos_a, b.pos AS pos_b FROM (SELECT * FROM o WHERE pos < 60) a RIGHT JOIN (SELECT * FROM o WHERE pos >= 30 AND pos < 90) b ON a.node = b.node")
+both("join_full_orders", "SELECT coalesce(a.node, b.node) AS node, a.pos AS pos_a, b.pos AS pos_b FROM (SELECT o.node, o.pos FROM o JOIN (SELECT node FROM inc GROUP BY node HAVING count(*) > 25) t ON o.node = t.node) a FULL OUTER JOIN (SELECT o.node, o.pos FROM o JOIN (SELECT node FROM inc GROUP BY node HAVING count(*) < 28) t ON o.node = t.node) b ON a.node = b.node")
+both("join_right_orders", "SELECT b.node, a.pos AS pos_a, b.pos AS pos_b FROM (SELECT o.node, o.pos FROM o JOIN (SELECT node FROM inc GROUP BY node HAVING count(*) > 26) t ON o.node = t.node) a RIGHT JOIN o b ON a.node = b.node")
 both("join_semi_labels", "SELECT doc_id, lang FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1)")
 both("join_anti_labels", "SELECT doc_id, lang FROM documents d WHERE NOT EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
 both("join_range_sections", "SELECT t.lo, count(*) AS nodes FROM o JOIN (SELECT * FROM (VALUES (0, 250), (250, 250), (500, 500), (1000, 1000)) v(lo, n)) t ON o.pos >= t.lo AND o.pos < t.lo + t.n GROUP BY t.lo")
@@ -209,17 +209,18 @@ def _topk_movers(s, d):
 
 _S3 = ", ".join(["s0 AS (SELECT node, pos, CAST(0 AS BIGINT) AS lo, (SELECT count(*) FROM o) AS n FROM o)", sg.descend_cte("d1", "s0"), sg.descend_cte("d2", "d1")])
 register("topk_movers", _topk_movers, f"WITH {sg.graph_ctes('part_supp')}, o AS ({sg.order_sql('identity')}), {_S3}, t AS ({sg.stats_sql('d2', 'face')}) SELECT lo, r, node, bias FROM (SELECT *, row_number() OVER (PARTITION BY lo ORDER BY abs(bias) DESC, node) AS r FROM ({sg.bias_sql('d2', 't')})) WHERE r <= 3")
-both("setop_union", "SELECT node, 0 AS side FROM o WHERE pos < 50 UNION ALL SELECT node, 1 AS side FROM o WHERE pos >= 1950")
-both("setop_intersect", "SELECT feature FROM gp WHERE pos < 20 INTERSECT SELECT feature FROM gp WHERE pos >= 1980")
-both("setop_except", "SELECT feature FROM gp WHERE pos < 20 EXCEPT SELECT feature FROM gp WHERE pos >= 1990")
-both("setop_except_all", "SELECT feature FROM gp WHERE pos < 20 EXCEPT ALL SELECT feature FROM gp WHERE pos >= 1990")
+both("setop_union", "SELECT node, 0 AS side FROM o WHERE pos < (SELECT count(*) FROM o) // 2 UNION ALL SELECT node, 1 AS side FROM o WHERE pos >= (SELECT count(*) FROM o) // 2")
+both("setop_intersect", "SELECT feature FROM gp WHERE gap <= 20 INTERSECT SELECT feature FROM gp WHERE gap > 20")
+both("setop_except", "SELECT feature FROM gp WHERE gap <= 20 EXCEPT SELECT feature FROM gp WHERE gap > 20")
+both("setop_intersect_all", "SELECT feature FROM gp WHERE gap <= 20 INTERSECT ALL SELECT feature FROM gp WHERE gap > 20")
+both("setop_except_all", "SELECT feature FROM gp WHERE gap <= 20 EXCEPT ALL SELECT feature FROM gp WHERE gap > 20")
 
 # --- functions -----------------------------------------------------------------------------
 
-both("fn_math", "SELECT gap, round(log2(gap), 6) AS lg, CAST(ceil(gap / 7.0) AS BIGINT) AS c, round(power(gap, 2), 2) AS p, round(sqrt(gap), 6) AS r, greatest(gap, 5) AS g, least(gap, 5) AS l, abs(3 - gap) AS a, gap // 3 AS d FROM gp WHERE feature = 1")
+both("fn_math", "SELECT gap, round(log2(gap), 6) AS lg, CAST(ceil(gap / 7.0) AS BIGINT) AS c, round(power(gap, 2), 2) AS p, round(sqrt(gap), 6) AS r, greatest(gap, 5) AS g, least(gap, 5) AS l, abs(3 - gap) AS a, gap // 3 AS d FROM gp")
 both("fn_string", "SELECT page_id, lower(url) AS lo, substring(url, 1, 12) AS head, md5(url) AS h, concat_ws('|', url, CAST(page_id AS VARCHAR)) AS j, CAST(length(regexp_replace(url, '[0-9]', '')) AS INTEGER) AS n FROM pages", "SELECT page_id, lower(url) AS lo, substring(url, 1, 12) AS head, md5(url) AS h, concat_ws('|', url, CAST(page_id AS VARCHAR)) AS j, CAST(length(regexp_replace(url, '[0-9]', '', 'g')) AS INTEGER) AS n FROM pages")
 both("fn_url_parts", "SELECT page_id, split(url, '/')[2] AS host, regexp_extract(url, '^([a-z]+)://', 1) AS scheme FROM pages", "SELECT page_id, split(url, '/')[3] AS host, regexp_extract(url, '^([a-z]+)://', 1) AS scheme FROM pages")
-both("fn_date", "SELECT event_id, CAST(date_trunc('HOUR', ts) AS VARCHAR) AS h, extract(DAY FROM ts) AS d, datediff(CAST('2030-01-01' AS DATE), CAST(ts AS DATE)) AS left_days FROM events WHERE event_id < 500", "SELECT event_id, CAST(date_trunc('hour', ts) AS VARCHAR) AS h, CAST(extract(DAY FROM ts) AS INTEGER) AS d, CAST(date_diff('day', CAST(ts AS DATE), DATE '2030-01-01') AS INTEGER) AS left_days FROM events WHERE event_id < 500")
+both("fn_date", "SELECT event_id, CAST(date_trunc('HOUR', ts) AS VARCHAR) AS h, extract(DAY FROM ts) AS d, datediff(CAST('2030-01-01' AS DATE), CAST(ts AS DATE)) AS left_days FROM events", "SELECT event_id, CAST(date_trunc('hour', ts) AS VARCHAR) AS h, CAST(extract(DAY FROM ts) AS INTEGER) AS d, CAST(date_diff('day', CAST(ts AS DATE), DATE '2030-01-01') AS INTEGER) AS left_days FROM events")
 
 
 def _array_gaps(s, d):
@@ -256,11 +257,18 @@ both("fn_json_props", "SELECT event_id, from_json(props, 'k INT').k AS k, to_jso
 
 # --- SQL --------------------------------------------------------------------------------------
 
-_TREE = "SELECT CAST(1 AS INTEGER) AS level, CAST(0 AS BIGINT) AS lo, CAST(1000 AS BIGINT) AS n UNION ALL SELECT CAST(level + 1 AS INTEGER), CASE WHEN side = 0 THEN lo ELSE lo + n // 2 END, CASE WHEN side = 0 THEN n // 2 ELSE n - n // 2 END FROM tree, (SELECT 0 AS side UNION ALL SELECT 1) v WHERE n > 16"
-register("section_tree", lambda s, d: s.sql(sg.for_spark(f"WITH RECURSIVE tree(level, lo, n) AS ({_TREE}) SELECT * FROM tree")), f"WITH RECURSIVE tree(level, lo, n) AS ({_TREE}) SELECT * FROM tree")
+_TREE = "SELECT CAST(1 AS INTEGER) AS level, CAST(0 AS BIGINT) AS lo, (SELECT count(DISTINCT doc_id) FROM documents) AS n UNION ALL SELECT CAST(level + 1 AS INTEGER), CASE WHEN side = 0 THEN lo ELSE lo + n // 2 END, CASE WHEN side = 0 THEN n // 2 ELSE n - n // 2 END FROM tree, (SELECT 0 AS side UNION ALL SELECT 1) v WHERE n > 16"
+
+
+def _section_tree(s, d):
+    views(s, d)
+    return s.sql(sg.for_spark(f"WITH RECURSIVE tree(level, lo, n) AS ({_TREE}) SELECT * FROM tree"))
+
+
+register("section_tree", _section_tree, f"WITH RECURSIVE tree(level, lo, n) AS ({_TREE}) SELECT * FROM tree")
 both("sql_exists", "SELECT node FROM o WHERE EXISTS (SELECT 1 FROM inc WHERE inc.node = o.node AND inc.feature = 7)")
 both("sql_scalar_subquery", "SELECT feature, count(*) AS df FROM inc GROUP BY feature HAVING count(*) > (SELECT avg(c) FROM (SELECT count(*) AS c FROM inc GROUP BY feature) t)")
-both("sql_lateral_top_features", "SELECT o.node, t.feature FROM (SELECT * FROM o WHERE pos < 50) o, LATERAL (SELECT feature FROM inc WHERE inc.node = o.node ORDER BY feature LIMIT 3) t")
+both("sql_lateral_top_features", "SELECT o.node, t.feature FROM o, LATERAL (SELECT feature FROM inc WHERE inc.node = o.node ORDER BY feature LIMIT 3) t")
 
 
 def _gap_sql(s, d):

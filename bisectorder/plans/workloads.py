@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from functools import reduce
 
@@ -241,6 +242,16 @@ def _start(g, kind):
 _KIND = {"doc_terms": "index", "page_terms": "index", "conv_terms": "index"}
 
 
+#: Lists of text graphs that take part in reordering: at least 4 nodes, a tenth of all nodes at most.  All lists are measured.
+TEXT_FILTER = {"min_df": 4, "max_df_ratio": 0.1}
+
+
+def _filter(w, name=None):
+    if _KIND.get(w) != "index":
+        return {}
+    return {"max_df_ratio": 0.1} if name == "quality" else TEXT_FILTER
+
+
 def _preset(g, name, **changes):
     """A preset's run; sections go to single tasks from the engine's hand-over level on, for every driver."""
     if engine.PRESETS[name]["driver"] == "recursive" and "local_from_level" not in changes:
@@ -252,7 +263,7 @@ def _preset(g, name, **changes):
 def _reorder(w, name, **changes):
     def q(s, d):
         g = WORKLOADS[w](s, d)
-        return _preset(g, name, initial=_start(g, _KIND.get(w, "graph")), **changes).ordering
+        return _preset(g, name, initial=_start(g, _KIND.get(w, "graph")), **(_filter(w, name) | changes)).ordering
 
     return q
 
@@ -280,7 +291,7 @@ def _grid(w):
         rows = [measures.loggap(g, orders.ORDERS[k](g)).select(F.lit(k).alias("config"), "loggap", F.lit(0.0).alias("seconds"), F.lit(0.0).alias("work_pct")) for k in ("random", "key", "length")]
         reference = None
         for e, c in GRID:
-            r = engine.reorder(g, initial=start, estimator=e, cooling=c, pairing="sort")
+            r = engine.reorder(g, initial=start, estimator=e, cooling=c, pairing="sort", **_filter(w))
             reference = r if reference is None else reference
             cost = measures.elapsed(r.telemetry).crossJoin(measures.work_fraction(r.telemetry, reference.telemetry))  # one row each
             rows.append(measures.loggap(g, r.ordering).crossJoin(cost).select(F.lit(f"{e}{'+cool' if c else ''}").alias("config"), "loggap", "seconds", "work_pct"))
@@ -299,8 +310,8 @@ def _start_levels(w):
         rows = []
         for kind in ("random", "key", "length"):
             start = materialise(orders.ORDERS[kind](g), "start")
-            for level in range(1, 5):
-                r = engine.reorder(g, initial=start, start_level=level)
+            for level in range(1, 7):
+                r = engine.reorder(g, initial=start, start_level=level, **_filter(w))
                 rows.append(measures.loggap(g, r.ordering).crossJoin(measures.elapsed(r.telemetry)).select(F.lit(kind).alias("start"), F.lit(level).alias("start_level"), "loggap", "seconds"))  # one row each
         return reduce(DataFrame.unionByName, rows)
 
@@ -316,7 +327,8 @@ def _quality(w):
         g = WORKLOADS[w](s, d)
         start = materialise(_start(g, "index"), "start")
         rows = []
-        for name, changes in (("index", {"min_df": 4, "max_df_ratio": 0.1}), ("quality", {"max_df_ratio": 0.1})):
+        # both rows pair by selection: what differs is the lower bound of lists and the smallest section
+        for name, changes in (("final", TEXT_FILTER), ("quality", _filter(w, "quality"))):
             r = _preset(g, name, initial=start, **changes)
             rows.append(measures.loggap(g, r.ordering).crossJoin(measures.elapsed(r.telemetry)).select(F.lit(name).alias("preset"), "loggap", "seconds"))  # one row each
         return reduce(DataFrame.unionByName, rows)
@@ -334,7 +346,7 @@ def _final_vs_reference(w):
         start = materialise(_start(g, _KIND.get(w, "graph")), "start")
         rows = []
         for name in ("reference", "final"):
-            r = _preset(g, name, initial=start)
+            r = _preset(g, name, initial=start, **_filter(w))
             rows.append((name, measures.loggap(g, r.ordering).first()["loggap"], measures.elapsed(r.telemetry).first()["seconds"]))
         (_, l0, t0), (_, l1, t1) = rows
         x = measures.relative(l1, l0, t1, t0)
@@ -343,7 +355,7 @@ def _final_vs_reference(w):
     return q
 
 
-for _w in ("doc_terms", "page_terms", "page_links", "vec_knn"):
+for _w in MEASURED:
     register(f"final_vs_reference_{_w}", _final_vs_reference(_w))
 
 
@@ -351,8 +363,8 @@ def _telemetry(measure):
     def q(s, d):
         g = WORKLOADS["page_terms"](s, d)
         start = materialise(_start(g, "index"), "start")
-        a = engine.reorder(g, initial=start, estimator="exact", cooling=0.0).telemetry
-        b = engine.reorder(g, initial=start).telemetry
+        a = engine.reorder(g, initial=start, estimator="exact", cooling=0.0, **TEXT_FILTER).telemetry
+        b = engine.reorder(g, initial=start, **TEXT_FILTER).telemetry
         return measure(a, b, start.count())
 
     return q
@@ -365,6 +377,56 @@ register("cumulative_time", _telemetry(lambda a, b, n: measures.cumulative_time(
 register("level_progress", _telemetry(lambda a, b, n: measures.progress(b)))
 
 
+# --- whole runs of two levels and two passes each, with their SQL --------------------------
+
+RUNS = ("page_links", "part_supp", "hour_users", "cust_parts")
+SHORT = {"levels": 2, "passes": 2}
+
+
+def _short(g, levels=2, passes=2, order="identity", **options):
+    """A run that stops after ``levels`` levels of ``passes`` passes: sections of the next level are small enough."""
+    o = orders.ORDERS[order](g) if order != "identity" else orders.identity_order(g)
+    return engine.reorder(g, initial=o, max_passes=passes, min_size=max(1, -(-_total(g) // 2 ** (levels + options.get("start_level", 1) - 1))), **options)
+
+
+def _short_run(w, **options):
+    return lambda s, d: _short(WORKLOADS[w](s, d), **options).ordering
+
+
+def _short_moves(w, **options):
+    def q(s, d):
+        tele = _short(WORKLOADS[w](s, d), **options).telemetry
+        return tele.where("moved > 0").groupBy("level", "pass").agg(F.sum("moved").cast("long").alias("moved"))
+
+    return q
+
+
+def _short_loggap(w, **options):
+    def q(s, d):
+        g = WORKLOADS[w](s, d)
+        o = materialise(_short(g, **options).ordering, "order")
+        return measures.loggap(g, orders.identity_order(g)).select(F.lit("start").alias("ordering"), "loggap").unionAll(measures.loggap(g, o).select(F.lit("run").alias("ordering"), "loggap"))
+
+    return q
+
+
+for _w in RUNS:
+    for _p, _o in engine.PRESETS.items():
+        _o = {k: v for k, v in _o.items() if k not in ("min_df", "min_size")}
+        if _p != "quality":
+            register(f"run_{_p}_{_w}", _short_run(_w, **_o), sg.unrolled(_w, "identity", _o["estimator"], _o["cooling"], **SHORT))
+    for _e, _c in (("linear", 0.0), ("linear", 1.0), ("face", 0.0)):
+        register(f"run_{_e}{'_cooled' if _c else ''}_{_w}", _short_run(_w, estimator=_e, cooling=_c), sg.unrolled(_w, "identity", _e, _c, **SHORT))
+    register(f"run_moves_{_w}", _short_moves(_w), sg.unrolled_moves(_w, "identity", "face", 1.0, **SHORT))
+    register(f"run_moves_uncooled_{_w}", _short_moves(_w, estimator="exact", cooling=0.0), sg.unrolled_moves(_w, "identity", "exact", 0.0, **SHORT))
+    register(f"run_loggap_{_w}", _short_loggap(_w), sg.unrolled_loggap(_w, "identity", "face", 1.0, **SHORT))
+    register(f"run_start_level_{_w}", _short_run(_w, start_level=2, levels=1), sg.unrolled(_w, "identity", "face", 1.0, 1, 2, start=2))
+    register(f"run_from_length_{_w}", _short_run(_w, order="length"), sg.unrolled(_w, "length", "face", 1.0, **SHORT))
+for _w in ("page_links", "hour_users"):
+    register(f"run_distributed_{_w}", _short_run(_w, local_from_level=99), sg.unrolled(_w, "identity", "face", 1.0, **SHORT))
+    register(f"run_partial_{_w}", _short_run(_w, local_from_level=2), sg.unrolled(_w, "identity", "face", 1.0, **SHORT))
+
+
 def _pairing_times(s, d):
     """Sorting against selection, in tasks and distributed: seconds and equal results."""
     g = WORKLOADS["page_links"](s, d)
@@ -393,6 +455,33 @@ def _driver_times(s, d):
 register("driver_times_page_links", _driver_times)
 
 
+def _thread_scaling(s, d):
+    """The four drivers with 1, 2, 4 and 8 tasks at a time: seconds, and the speed-up over one."""
+    g = WORKLOADS["hour_users"](s, d)
+    g = graph.BipartiteGraph(materialise(g.incidence, "incidence"), materialise(g.nodes, "nodes"))
+    start = materialise(orders.length_order(g), "start")
+    n = _total(g)
+    names = ("spark.sql.shuffle.partitions", "spark.sql.adaptive.enabled")
+    before = {k: s.conf.get(k) for k in names}
+    rows = []
+    try:
+        s.conf.set("spark.sql.adaptive.enabled", "false")  # as many tasks as partitions: the number of threads that can work
+        for threads in (1, 2, 4, 8):
+            s.conf.set("spark.sql.shuffle.partitions", str(threads))
+            for label, driver, local in (("recursive", "recursive", 99), ("recursive_partial", "recursive", 2), ("levels", "levels", 99), ("levels_partial", "levels", 2)):
+                t0 = time.time()
+                engine.reorder(g, initial=start, driver=driver, local_from_level=local, max_passes=2, min_size=-(-n // 4)).ordering.count()
+                rows.append((label, threads, time.time() - t0))
+    finally:
+        for k, v in before.items():
+            s.conf.set(k, v)
+    one = {label: t for label, threads, t in rows if threads == 1}
+    return s.createDataFrame([(a, b, t, one[a] / t) for a, b, t in rows], "driver string, threads int, seconds double, speed_up double")
+
+
+register("thread_scaling_hour_users", _thread_scaling)
+
+
 # --- codecs ---------------------------------------------------------------------------
 
 _LEN = lambda x: f"(CASE WHEN {x} > 0 THEN length(bin({x})) ELSE 0 END)"
@@ -454,9 +543,9 @@ register("calibration_fit", _calibration, _calibration_sql())
 
 
 def _calibration_all(s, d):
-    """All codecs and four orders, the last of them reordered."""
+    """Four codecs under four orders, the last of them reordered: one fit a collection and codec."""
     points = None
-    for w in ("page_links", "vec_knn"):
+    for w in ("page_links", "part_supp", "hour_users", "cust_parts"):
         g = WORKLOADS[w](s, d)
         g = graph.BipartiteGraph(materialise(g.incidence, "incidence"), materialise(g.nodes, "nodes"))
         for k in ("random", "key", "length", "final"):
@@ -464,9 +553,9 @@ def _calibration_all(s, d):
             o = materialise(o, "order")
             lg = measures.loggap(g, o).select("loggap")
             for c in ("interpolative", "pef", "block128", "bytestream"):
-                p = codecs.codec_bits(g, o, c).crossJoin(lg).select(F.lit(c).alias("codec"), "loggap", F.col("bits_per_id").alias("bits"))  # one row each
+                p = codecs.codec_bits(g, o, c).crossJoin(lg).select(F.lit(w).alias("workload"), F.lit(c).alias("codec"), "loggap", F.col("bits_per_id").alias("bits"))  # one row each
                 points = p if points is None else points.unionAll(p)
-    return measures.calibration(points)
+    return measures.calibration(points, ("workload", "codec"))
 
 
 register("calibration_all_codecs", _calibration_all)
@@ -498,7 +587,7 @@ def _estimator_scatter(s, d):
     """Rank correlation of the orders that the three estimators end in."""
     g = WORKLOADS["page_terms"](s, d)
     start = materialise(_start(g, "index"), "start")
-    made = {e: materialise(engine.reorder(g, initial=start, estimator=e, cooling=0.0).ordering, "order") for e in gains.ESTIMATORS}
+    made = {e: materialise(engine.reorder(g, initial=start, estimator=e, cooling=0.0, **TEXT_FILTER).ordering, "order") for e in gains.ESTIMATORS}
     pairs = (("exact", "linear"), ("exact", "face"), ("linear", "face"))
     return reduce(DataFrame.unionByName, [measures.spearman(made[a], made[b]).withColumn("pair", F.lit(f"{a}/{b}")) for a, b in pairs])
 
@@ -542,7 +631,8 @@ def flagship(s, d):
     g = WORKLOADS["page_terms"](s, d)
     g = graph.BipartiteGraph(materialise(g.incidence, "incidence"), materialise(g.nodes, "nodes"))
     made = {k: orders.ORDERS[k](g) for k in ("random", "key", "length")}
-    made["final"] = _preset(g, "final", initial=made["length"]).ordering
+    made["final"] = _preset(g, "final", initial=made["length"], **TEXT_FILTER).ordering
+    made["final_from_key"] = _preset(g, "final", initial=made["key"], **TEXT_FILTER).ordering
     return reduce(DataFrame.unionByName, [measures.loggap(g, o).select(F.lit(k).alias("ordering"), "incidences", "loggap") for k, o in made.items()])
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -51,23 +53,39 @@ def part_supp(spark, sf_dir) -> BipartiteGraph:
     return build_graph(items, items.select("node").distinct().join(names, "node", "left"))
 
 
-def vec_knn(spark, sf_dir, k: int = 16, block: int = 256) -> BipartiteGraph:
+def vec_knn(spark, sf_dir, k: int = 16, block: int = 2048) -> BipartiteGraph:
     """k nearest vectors by cosine, ties to the smaller id.
 
-    Every vector is a stated query against all rows: right sides come in blocks that are
-    joined by block number, each query keeps k rows a block, then k over all.
+    Every vector is a stated query against all rows.  Rows are packed into blocks of about ``block``
+    vectors; a pair of blocks is one matrix product in one task, which passes on k rows a query only.
     """
     v = load(spark, sf_dir, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    norm = F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x))
-    v = v.withColumn("e", F.transform("e", lambda x: x / norm))
     blocks = max(1, -(-v.count() // block))
-    right = v.select(F.pmod(F.col("vec_id"), F.lit(blocks)).cast("int").alias("b"), F.col("vec_id").alias("feature"), F.col("e").alias("e2"))
-    left = v.select(F.col("vec_id").alias("node"), "e", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("b"))
-    dot = F.aggregate(F.zip_with("e", "e2", lambda a, b: a * b), F.lit(0.0), lambda a, x: a + x)
-    pairs = left.join(right, "b").where("node <> feature").select("node", "feature", "b", F.round(dot, 6).alias("s"))
-    per_block = Window.partitionBy("node", "b").orderBy(F.desc("s"), "feature")
+    packed = v.groupBy(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("b")).agg(F.collect_list(F.struct("vec_id", "e")).alias("rows"))
+    left = packed.select("b", "rows", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("other"))
+    right = packed.select(F.col("b").alias("other"), F.col("rows").alias("others"))
+    pairs = left.join(right, "other").select("rows", "others")
+
+    def nearest(batches):
+        def unit(rows):
+            ids = np.array([r["vec_id"] for r in rows], np.int64)
+            m = np.array([r["e"] for r in rows], np.float64)
+            with np.errstate(invalid="ignore", divide="ignore"):
+                return ids, m / np.sqrt((m * m).sum(axis=1))[:, None]
+
+        for pdf in batches:
+            for a, b in zip(pdf["rows"], pdf["others"], strict=True):
+                (ids, m), (far, n) = unit(a), unit(b)
+                s = np.round(m @ n.T, 6)
+                s[ids[:, None] == far[None, :]] = -np.inf
+                by_id = np.argsort(far, kind="stable")
+                best = by_id[np.argsort(-s[:, by_id], axis=1, kind="stable")[:, :k]]
+                top = np.take_along_axis(s, best, axis=1)
+                keep = np.isfinite(top)
+                yield pd.DataFrame({"node": np.repeat(ids, best.shape[1])[keep.ravel()], "feature": far[best][keep], "s": top[keep]})
+
     overall = Window.partitionBy("node").orderBy(F.desc("s"), "feature")
-    best = pairs.withColumn("r", F.row_number().over(per_block)).where(F.col("r") <= k)
+    best = pairs.mapInPandas(nearest, "node long, feature long, s double")
     best = best.withColumn("r", F.row_number().over(overall)).where(F.col("r") <= k)
     return build_graph(best.select("node", "feature"), v.select(F.col("vec_id").alias("node"), F.col("label").cast("string").alias("sort_key")))
 
