@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import os
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -48,6 +49,8 @@ def release(spark: SparkSession) -> None:
     JVM has collected, which a driver with little to do would put off until disks are full."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
+    time.sleep(0.2)  # what the first collection lets go of holds further objects
+    spark.sparkContext._jvm.System.gc()
 
 
 def through_table(df: DataFrame, label: str) -> DataFrame:
