@@ -104,11 +104,12 @@ def spearman(a: DataFrame, b: DataFrame) -> DataFrame:
 def calibration(points: DataFrame, by: tuple[str, ...] = ("codec",)) -> DataFrame:
     """Fit of codec bits on loggap: points(*by, loggap, bits) -> r, line, and 95 % band half-width of the residuals."""
     y, x = F.col("bits"), F.col("loggap")
-    n = F.regr_count(y, x)
-    ss = F.regr_syy(y, x) * (1 - F.regr_r2(y, x))
+    n, sxy, sxx, syy = F.regr_count(y, x), F.regr_sxy(y, x), F.regr_sxx(y, x), F.regr_syy(y, x)
+    # a codec whose bits are the same under every order has no correlation: null, not an error
+    slope = F.try_divide(sxy, sxx)
     return points.groupBy(*by).agg(
-        n.alias("points"), F.round(F.corr(y, x), 6).alias("r"), F.round(F.regr_slope(y, x), 6).alias("slope"), F.round(F.regr_intercept(y, x), 6).alias("intercept"),
-        F.round(F.lit(1.96) * F.sqrt(F.greatest(ss, F.lit(0.0)) / F.greatest(n - 2, F.lit(1))), 4).alias("band"),
+        n.alias("points"), F.round(F.try_divide(sxy, F.sqrt(sxx * syy)), 6).alias("r"), F.round(slope, 6).alias("slope"), F.round(F.avg(y) - slope * F.avg(x), 6).alias("intercept"),
+        F.round(F.lit(1.96) * F.sqrt(F.greatest(syy - F.coalesce(slope * sxy, F.lit(0.0)), F.lit(0.0)) / F.greatest(n - 2, F.lit(1))), 4).alias("band"),
     )
 
 

@@ -470,7 +470,7 @@ def _thread_scaling(s, d):
             s.conf.set("spark.sql.shuffle.partitions", str(threads))
             for label, driver, local in (("recursive", "recursive", 99), ("recursive_partial", "recursive", 2), ("levels", "levels", 99), ("levels_partial", "levels", 2)):
                 t0 = time.time()
-                engine.reorder(g, initial=start, driver=driver, local_from_level=local, max_passes=2, min_size=-(-n // 4)).ordering.count()
+                engine.reorder(g, initial=start, driver=driver, local_from_level=local, max_passes=1, min_size=-(-n // 4)).ordering.count()
                 rows.append((label, threads, time.time() - t0))
     finally:
         for k, v in before.items():
@@ -545,7 +545,7 @@ register("calibration_fit", _calibration, _calibration_sql())
 def _calibration_all(s, d):
     """Four codecs under four orders, the last of them reordered: one fit a collection and codec."""
     points = None
-    for w in ("page_links", "part_supp", "hour_users", "cust_parts"):
+    for w in ("page_links", "part_supp", "hour_users"):
         g = WORKLOADS[w](s, d)
         g = graph.BipartiteGraph(materialise(g.incidence, "incidence"), materialise(g.nodes, "nodes"))
         for k in ("random", "key", "length", "final"):
