@@ -33,6 +33,8 @@ QUERY_BLOCK = 4096
 ROW_CHUNK = 256
 #: Pairs whose vectors are gathered side by side at once.
 PAIR_SLICE = 2**15
+#: A matrix product costs about as much a pair as gathering one in so many.
+DENSE = 32
 #: Components below this keep every product and sum of 2**10 of them exact in int64.
 SAFE_COMPONENT = 2**26
 
@@ -65,6 +67,22 @@ def paired(q: np.ndarray, x: np.ndarray, qi: np.ndarray, xi: np.ndarray, product
     return np.concatenate([product(q[qi[i : i + PAIR_SLICE]], x[xi[i : i + PAIR_SLICE]]) for i in range(0, len(qi), PAIR_SLICE)])
 
 
+def on_survivors(alive: np.ndarray, q: np.ndarray, x: np.ndarray, product) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Query, row and product of all pairs marked in ``alive``.
+
+    Where enough pairs of the rows and queries concerned are left, one matrix product of these is cheaper
+    than gathering the pairs' vectors; either way only marked pairs are returned.
+    """
+    qi, xi = np.nonzero(alive)
+    if not len(qi):
+        return qi, xi, np.empty(0)
+    rows, cols = np.nonzero(alive.any(axis=1))[0], np.nonzero(alive.any(axis=0))[0]
+    if q.dtype.kind != "f" or len(qi) * DENSE < len(rows) * len(cols):
+        return qi, xi, paired(q, x, qi, xi, product)
+    table = q[rows] @ x[cols].T
+    return qi, xi, table[np.searchsorted(rows, qi), np.searchsorted(cols, xi)]
+
+
 def row_products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
     return np.einsum("ij,ij->i", q, x)
 
@@ -81,6 +99,7 @@ class BestOf:
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray, k: int):
         self.ids, self.q, self.k = ids, vectors, k
+        self.wide = vectors.astype(np.float64)
         self.stats = [segment_statistics(vectors, p) for p in RESOLUTIONS]
         self.score = np.full((len(ids), k), np.iinfo(np.int64).min)
         self.other = np.full((len(ids), k), np.iinfo(np.int64).max)
@@ -89,16 +108,17 @@ class BestOf:
         slack = 1e-9 * (1 + np.abs(self.stats[0]).max(initial=0) * np.abs(x).max(initial=0) * x.shape[1])
         floor = self.score[:, -1].astype(np.float64) - slack
         first = segment_statistics(x, RESOLUTIONS[0])
-        qi, xi = np.nonzero((self.stats[0] @ first.T >= floor[:, None]) & (self.ids[:, None] != ids[None, :]))
+        alive = (self.stats[0] @ first.T >= floor[:, None]) & (self.ids[:, None] != ids[None, :])
         for p, own in zip(RESOLUTIONS[1:], self.stats[1:], strict=True):
-            if not len(qi):
-                return
-            fine = segment_statistics(x, p)
-            keep = paired(own, fine, qi, xi, row_products) >= floor[qi]
-            qi, xi = qi[keep], xi[keep]
-        if not len(qi):
+            qi, xi, bound = on_survivors(alive, own, segment_statistics(x, p), row_products)
+            keep = bound >= floor[qi]
+            alive[qi[~keep], xi[~keep]] = False
+        if not alive.any():
             return
-        score, cand = paired(self.q, x, qi, xi, exact_scores), ids[xi]
+        small = float(np.abs(self.q).max(initial=0)) * float(np.abs(x).max(initial=0)) * x.shape[1] < 2**53  # sums are exact as doubles too
+        q, c = (self.wide, x.astype(np.float64)) if small else (self.q, x)
+        qi, xi, score = on_survivors(alive, q, c, row_products if small else exact_scores)
+        score, cand = score.astype(np.int64), ids[xi]
         keep = score >= self.score[qi, -1]
         qi, score, cand = qi[keep], score[keep], cand[keep]
         hit = np.unique(qi)
