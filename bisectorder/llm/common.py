@@ -72,6 +72,14 @@ def forget(df: DataFrame) -> None:
     path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, lengthened until no column of ``df`` has it."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def documents_of(docs: DataFrame) -> DataFrame:
     """``doc_id`` and ``text`` alone; a null text counts as empty."""
     return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"))

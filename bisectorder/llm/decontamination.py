@@ -29,7 +29,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import through_table
+from .common import free_name, through_table
 from .words import SHINGLE, SIMILARITY, shingle_texts, words
 
 BLOCKS, RADIUS = 8, 23
@@ -155,5 +155,6 @@ def _against(docs: DataFrame, items: DataFrame, k: int, least: float) -> DataFra
 def keep_uncontaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of ``docs`` that meet no benchmark item, unchanged."""
     key = F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.coalesce("text", F.lit("")))
-    found = contaminated(docs.select(key.alias("doc_id"), "text"), benchmark).select(F.col("doc_id").alias("__key")).distinct()
-    return docs.withColumn("__key", key).join(found, "__key", "left_anti").select(docs.columns)
+    name = free_name(docs, "__key")
+    found = contaminated(docs.select(key.alias("doc_id"), "text"), benchmark).select(F.col("doc_id").alias(name)).distinct()
+    return docs.withColumn(name, key).join(found, name, "left_anti").select(docs.columns)

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import through_table
+from .common import free_name, through_table
 from .graph import components
 from .words import SIMILARITY, shingle_sets, word_hashes, words
 
@@ -317,6 +317,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
     own = classes(docs).where(F.col("doc_id").eqNullSafe(F.col("class_id")))
     chosen = own.groupBy("class_key").agg(F.min(F.struct("th", "doc_id")).alias("c")).select(F.col("c.th").alias("t2"), F.col("c.doc_id").alias("d2"))
     th = F.xxhash64(F.coalesce("text", F.lit("")))
-    chosen = chosen.select(F.col("t2").alias("__t2"), F.col("d2").alias("__d2"))
-    kept = docs.withColumn("__th", th).join(chosen, (F.col("__th") == F.col("__t2")) & F.col("doc_id").eqNullSafe(F.col("__d2")), "left_semi")
-    return kept.dropDuplicates(["doc_id", "__th"]).select(docs.columns)
+    name, t2, d2 = (free_name(docs, x) for x in ("__th", "__t2", "__d2"))
+    chosen = chosen.select(F.col("t2").alias(t2), F.col("d2").alias(d2))
+    kept = docs.withColumn(name, th).join(chosen, (F.col(name) == F.col(t2)) & F.col("doc_id").eqNullSafe(F.col(d2)), "left_semi")
+    return kept.dropDuplicates(["doc_id", name]).select(docs.columns)

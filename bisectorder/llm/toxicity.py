@@ -37,7 +37,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import documents_of, forget, through_table
+from .common import documents_of, forget, free_name, through_table
 
 #: Documented parameters of the fit.
 TRAIN_DOCS, TRAIN_BYTES, LANDMARKS, NEGATIVES, ROUNDS = 5000, 24_000_000, 192, 6000, 2
@@ -429,7 +429,7 @@ class Scorer:
         return 1 / (1 + np.exp(-np.clip(x @ self.model.logistic, -30, 30)))
 
 
-def _score_batches(shared):
+def _score_batches(shared, name: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
         scorer = Scorer(model) if isinstance(model, Model) else None
@@ -442,7 +442,7 @@ def _score_batches(shared):
                     scores.append(scorer(part) if scorer else np.full(len(part), model))
                     begin, held = i, 0
                 held += len(t)
-            yield batch.append_column(SCORE, pa.array(np.concatenate(scores) if scores else np.empty(0), pa.float64()))
+            yield batch.append_column(name, pa.array(np.concatenate(scores) if scores else np.empty(0), pa.float64()))
 
     return run
 
@@ -478,12 +478,12 @@ def fitted(docs: DataFrame, labels: DataFrame) -> Model | float:
     return pickle.loads(got[0]["model"]) if got else 0.0
 
 
-def with_scores(docs: DataFrame, model: Model | float) -> DataFrame:
-    """All columns of ``docs`` and the score of its text."""
+def with_scores(docs: DataFrame, model: Model | float, name: str = SCORE) -> DataFrame:
+    """All columns of ``docs`` and the score of its text, as ``name``."""
     from pyspark.sql.types import DoubleType, StructType
 
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return docs.mapInArrow(_score_batches(shared), StructType([*docs.schema.fields]).add(SCORE, DoubleType()))
+    return docs.mapInArrow(_score_batches(shared, name), StructType([*docs.schema.fields]).add(name, DoubleType()))
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -494,4 +494,5 @@ def score_toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def keep_clean(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that are not predicted toxic, unchanged."""
-    return with_scores(docs, fitted(docs, labels)).where(F.col(SCORE) < THRESHOLD).select(docs.columns)
+    name = free_name(docs, SCORE)
+    return with_scores(docs, fitted(docs, labels), name).where(F.col(name) < THRESHOLD).select(docs.columns)

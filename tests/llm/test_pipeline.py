@@ -34,7 +34,7 @@ def test_one_document_of_each_class_stays(stages):
 def test_no_benchmark_item_and_no_secret_is_left(spark, sf, stages):
     assert decontamination.contaminated(stages[3], table(spark, sf, "benchmark")).count() == 0
     assert stages[4].count() == stages[3].count()
-    assert secrets.find_secrets(stages[4]).where("n_access > 0 or n_hex > 0").count() == 0
+    assert secrets.find_secrets(stages[4]).where("n_assign > 0 or n_access > 0 or n_hex > 0").count() == 0
 
 
 def test_every_document_is_packed(stages):
