@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import time
+from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
@@ -114,7 +115,7 @@ def reorder(
     initial: DataFrame | None = None,
     estimator: str = "face",
     pairing: str = "median",
-    cooling: float = 1.0,
+    cooling: float | Callable[[int], float] = 1.0,
     driver: str = "levels",
     max_passes: int = 20,
     min_size: int = 16,
@@ -132,9 +133,10 @@ def reorder(
     Starts from ``initial`` (default: length order), works on levels from ``start_level``,
     and hands sections to in-task kernels from ``local_from_level`` on (``auto``: where they
     fit a task and outnumber the slots; a number beyond the depth keeps all passes distributed).
+    ``cooling`` is the threshold's rise a pass, or any function of the pass that does not fall.
     Features outside [min_df, max_df_ratio * N] do not take part (no bound if None).
     """
-    o = Options(estimator, pairing, float(cooling), max_passes, min_size, placement, depth_rule, limit_rule)
+    o = Options(estimator, pairing, cooling if callable(cooling) else float(cooling), max_passes, min_size, placement, depth_rule, limit_rule)
     spark = g.nodes.sparkSession
     ordering = initial if initial is not None else orders.length_order(g)
     total = ordering.count()

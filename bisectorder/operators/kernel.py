@@ -7,6 +7,7 @@ which sections are handed over never changes the result.
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
@@ -19,8 +20,8 @@ class Options:
     """How a section is worked on; see :func:`bisectorder.operators.engine.reorder`."""
 
     estimator: str = "face"
-    pairing: str = "median"  # or "sort"
-    cooling: float = 1.0  # threshold rises by this much a pass; 0: off
+    pairing: str = "median"  # "sort", or "sampled": as median, with pivots from a sample in the task
+    cooling: float | Callable[[int], float] = 1.0  # threshold rises by this much a pass, or is this function of the pass; 0: off
     max_passes: int = 20
     min_size: int = 16
     placement: str = "slot"  # or "strength"
@@ -40,6 +41,11 @@ def pass_cap(o: Options) -> int:
     return o.max_passes + (o.limit_rule == "repeat")
 
 
+def threshold(o: Options, number: int) -> float:
+    """By how much a right node's bias is raised in a pass (first: 0)."""
+    return float(o.cooling(number)) if callable(o.cooling) else o.cooling * number
+
+
 def goes_on(n: int, level: int, total: int, o: Options) -> bool:
     """Whether a section of n nodes at this level (top: 1) is partitioned."""
     if n <= o.min_size or n < 2:
@@ -61,6 +67,36 @@ def select_left(key: np.ndarray, n1: int) -> np.ndarray:
     return out
 
 
+def select_left_sampled(key: np.ndarray, n1: int, small: int = 600) -> np.ndarray:
+    """The same set; the pivot is looked for between two keys of a sorted sample that bracket its expected rank.
+
+    Where the bracket misses, the search goes on below or above it, so that the result never depends on the sample.
+    """
+    if n1 <= 0:
+        return np.zeros(len(key), bool)
+    rng = np.random.default_rng(len(key))
+    active, want = key, n1
+    while len(active) > small:
+        size = int(len(active) ** (2 / 3))
+        sample = np.sort(active[rng.integers(0, len(active), size)])
+        at, slack = want * size // len(active), int(np.sqrt(size * np.log(size))) + 1
+        low, high = sample[max(0, at - slack)], sample[min(size - 1, at + slack)]
+        below, above = active < low, active > high
+        before, inside = int(below.sum()), int(len(active) - below.sum() - above.sum())
+        if want <= before:
+            active = active[below]
+        elif want > before + inside:
+            active, want = active[above], want - before - inside
+        elif inside < len(active):
+            active, want = active[~below & ~above], want - before
+        else:
+            break  # no key lies outside the bracket
+    pivot = np.partition(active, want - 1)[want - 1]
+    out = key < pivot
+    out[np.nonzero(key == pivot)[0][: n1 - int(out.sum())]] = True
+    return out
+
+
 def select_left_sorted(key: np.ndarray, n1: int) -> np.ndarray:
     """The same set by sorting both halves and walking them in pairs until no pair gains."""
     n = len(key)
@@ -92,9 +128,11 @@ def one_pass(order: np.ndarray, indptr: np.ndarray, feats: np.ndarray, n_feats:
     value = np.concatenate([l2r[f[:cut]], r2l[f[cut:]]])
     total = np.concatenate([[0], np.cumsum(value)])
     key = total[ends] - total[ends - sizes]
-    key[n1:] += int(round(o.cooling * number * UNIT))
+    key[n1:] += int(round(threshold(o, number) * UNIT))
     if o.pairing == "sort":
         left = select_left_sorted(key, n1)
+    elif o.pairing == "sampled":
+        left = select_left_sampled(key, n1)
     else:
         left = select_left(key, n1)
     out_l, in_r = np.nonzero(~left[:n1])[0], np.nonzero(left[n1:])[0] + n1

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ..session import materialise
 from .gains import UNIT, feature_biases
 from .graph import densify
+from .kernel import threshold
 
 #: Sections with more nodes than this are selected by counting, not by ranking all.
 RANK_ALL = 100_000
@@ -65,9 +66,9 @@ def node_biases(incidence: DataFrame, stats: DataFrame, halves: DataFrame) -> Da
     return halves.join(sums, "node", "left").withColumn("bias", F.coalesce("bias", F.lit(0).cast("long")))
 
 
-def with_key(biased: DataFrame, threshold: float) -> DataFrame:
-    """Cooling: right biases rise by the threshold before anything is compared."""
-    shift = int(round(threshold * UNIT))
+def with_key(biased: DataFrame, raised: float) -> DataFrame:
+    """Cooling: right biases rise by ``raised`` before anything is compared."""
+    shift = int(round(raised * UNIT))
     return biased.withColumn("key", F.col("bias") + F.when(F.col("side") == 1, F.lit(shift)).otherwise(F.lit(0)))
 
 
@@ -134,15 +135,15 @@ def apply_exchange(selected: DataFrame, placement: str = "slot", large: bool = F
     return selected.join(traded, "node", "left").withColumn("moved", F.col("new_pos").isNotNull()).withColumn("pos", F.coalesce("new_pos", "pos")).drop("new_pos")
 
 
-def biased_keys(incidence: DataFrame, state: DataFrame, estimator: str, threshold: float) -> DataFrame:
+def biased_keys(incidence: DataFrame, state: DataFrame, estimator: str, raised: float) -> DataFrame:
     halves = with_halves(state)
     stats = feature_biases(count_sides(incidence, halves), estimator)
-    return with_key(node_biases(incidence, stats, halves), threshold)
+    return with_key(node_biases(incidence, stats, halves), raised)
 
 
 def run_pass(incidence: DataFrame, state: DataFrame, number: int, o, largest: int = 0, sections: int = 1) -> DataFrame:
     """State after one pass, with ``moved``; ``largest`` section and number of ``sections`` choose how movers are found."""
-    keyed = biased_keys(incidence, state, o.estimator, o.cooling * number)
+    keyed = biased_keys(incidence, state, o.estimator, threshold(o, number))
     large = largest > RANK_ALL and sections <= MAX_SECTIONS
     if large:  # biases are used several times below
         keyed = materialise(keyed, "keyed")

@@ -112,7 +112,7 @@ def descend_cte(name: str, state: str) -> str:
     return f"""{name} AS (SELECT node, pos, CASE WHEN pos >= lo + n // 2 THEN lo + n // 2 ELSE lo END AS lo, CASE WHEN pos >= lo + n // 2 THEN n - n // 2 ELSE n // 2 END AS n FROM {state})"""
 
 
-def _run_ctes(w: str, order: str, estimator: str, cooling: float, levels: int, passes: int, start: int) -> tuple[list[str], str, list[tuple[int, int, str]]]:
+def _run_ctes(w: str, order: str, estimator: str, cooling, levels: int, passes: int, start: int) -> tuple[list[str], str, list[tuple[int, int, str]]]:
     """CTEs of a run with fixed numbers of levels and passes, its last state, and (level, pass, name) of every pass."""
     ctes = [graph_ctes(w), f"o AS ({order_sql(order)})", "s0 AS (SELECT node, pos, CAST(0 AS BIGINT) AS lo, (SELECT count(*) FROM o) AS n FROM o)"]
     at, done = "s0", []
@@ -122,32 +122,40 @@ def _run_ctes(w: str, order: str, estimator: str, cooling: float, levels: int, p
             at = f"d{level}"
         for number in range(passes if level >= start else 0):
             name = f"p{level}_{number}"
-            ctes += pass_ctes(name, at, estimator, cooling * number)
+            ctes += pass_ctes(name, at, estimator, cooling(number) if callable(cooling) else cooling * number)
             done.append((level, number, name))
             at = name
     return ctes, at, done
 
 
-def unrolled(w: str, order: str, estimator: str, cooling: float, levels: int, passes: int, start: int = 1) -> str:
+def unrolled(w: str, order: str, estimator: str, cooling, levels: int, passes: int, start: int = 1) -> str:
     """A whole reordering with a fixed number of levels and passes as one statement."""
     ctes, at, _ = _run_ctes(w, order, estimator, cooling, levels, passes, start)
     return f"WITH {', '.join(ctes)} SELECT node, pos FROM {at}"
 
 
-def unrolled_moves(w: str, order: str, estimator: str, cooling: float, levels: int, passes: int) -> str:
+def unrolled_moves(w: str, order: str, estimator: str, cooling, levels: int, passes: int) -> str:
     """Nodes moved by each pass of each level of the same run, where any are."""
     ctes, _, done = _run_ctes(w, order, estimator, cooling, levels, passes, 1)
     parts = " UNION ALL ".join(f"SELECT {level} AS level, {number} AS pass, count(*) AS moved FROM {name}_m" for level, number, name in done)
     return f"WITH {', '.join(ctes)} SELECT * FROM ({parts}) WHERE moved > 0"
 
 
-def unrolled_loggap(w: str, order: str, estimator: str, cooling: float, levels: int, passes: int) -> str:
+def unrolled_loggap(w: str, order: str, estimator: str, cooling, levels: int, passes: int) -> str:
     """loggap before and after the same run."""
     ctes, at, _ = _run_ctes(w, order, estimator, cooling, levels, passes, 1)
     one = lambda label, name: f"SELECT '{label}' AS ordering, round(sum(log2(gap)) / count(*), 6) AS loggap FROM ({gap_sql('inc', f'(SELECT node, pos FROM {name}) o')})"
     return f"WITH {', '.join(ctes)} {one('start', 'o')} UNION ALL {one('run', at)}"
 
 
+def flip_flops_sql(w: str, estimator: str, cooling, passes: int) -> str:
+    """Nodes that are back on a side after one pass on the other, counted over the passes of the first level."""
+    ctes, _, done = _run_ctes(w, "identity", estimator, cooling, 1, passes, 1)
+    sides = " UNION ALL ".join(f"SELECT node, {i} AS pass, CASE WHEN pos >= n // 2 THEN 1 ELSE 0 END AS side FROM {name}" for i, name in enumerate(["s0", *[name for _, _, name in done]]))
+    return f"""WITH {', '.join(ctes)}, seen AS (SELECT side, lag(side, 1) OVER w AS b, lag(side, 2) OVER w AS a FROM ({sides}) WINDOW w AS (PARTITION BY node ORDER BY pass))
+SELECT count(*) FILTER (WHERE a = side AND b <> side) AS flip_flops FROM seen"""
+
+
 def for_spark(sql: str) -> str:
     """Integer division, grouping and types as Spark spells them."""
     return sql.replace(" // ", " div ").replace("VARCHAR", "STRING")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..streaming import incidences as st
+from . import sqlgen as sg
 from .workloads import register
 
 
@@ -43,3 +44,20 @@ def _placed(s, d):
 
 
 register("stream_place_new_nodes", _placed)
+
+
+def _monitor(s, d):
+    """loggap of the hours' order after each batch of the events stream, and whether a new offline run is due."""
+    from ..operators import orders
+    from ..operators.graph import BipartiteGraph
+    from ..sources.tables import WORKLOADS
+
+    g = WORKLOADS["hour_users"](s, d)
+    early = BipartiteGraph(g.incidence.where("feature % 2 = 0"), g.nodes)  # half of the users known before the stream starts
+    seen = []
+    q = st.loggap_monitor(st.stream_incidences(st.stream_events(s, d)), early, orders.identity_order(g), 1.0, lambda *r: seen.append(r))
+    q.awaitTermination()
+    return s.createDataFrame([(int(n), float(v), bool(due)) for n, v, due in seen], "batch int, loggap double, due boolean")
+
+
+register("stream_loggap_monitor", _monitor, f"SELECT 0 AS batch, loggap, loggap > 1 AS due FROM (WITH {sg.graph_ctes('hour_users')}, o AS ({sg.order_sql('identity')}) SELECT round(sum(log2(gap)) / count(*), 6) AS loggap FROM ({sg.gap_sql('inc', 'o')}))")

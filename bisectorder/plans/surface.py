@@ -9,7 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..operators import engine, gains, graph, level_pass, measures, orders
+from ..functions import frames
+from ..operators import engine, gains, graph, level_pass, measures, orders, skew
 from ..session import shared_folder
 from ..sources import artifacts, edges
 from ..sources.tables import WORKLOADS, load
@@ -143,6 +144,51 @@ def _copart(s, d):
 
 register("join_self_copart", _copart, f"WITH {sg.graph_ctes('cust_parts')}, band AS (SELECT * FROM inc WHERE feature IN (SELECT feature FROM inc GROUP BY 1 HAVING count(*) >= 2 AND count(*) <= 0.02 * (SELECT count(*) FROM nodes))) SELECT a.node, b.node AS other, count(*) AS shared FROM band a JOIN band b ON a.feature = b.feature AND a.node < b.node GROUP BY 1, 2 HAVING count(*) >= 2")
 
+
+def _salted_events(s, d):
+    """Events with the size of their type: a handful of types hold all rows."""
+    ev = load(s, d, "events")
+    sizes = ev.groupBy("event_type").agg(F.count(F.lit(1)).alias("of_type"))
+    return skew.salted_join(ev.select("event_id", "event_type"), sizes, "event_type", ["event_id"])
+
+
+register("join_salted_events", _salted_events, "SELECT event_id, event_type, count(*) OVER (PARTITION BY event_type) AS of_type FROM events WHERE event_type IS NOT NULL")
+
+
+def _salted_hubs(s, d):
+    """Hub features with the filter off: every incidence with its feature's length, hubs spread over tasks."""
+    g = WORKLOADS["page_links"](s, d)
+    return skew.salted_join(g.incidence.select("node", "feature"), graph.feature_table(g).select("feature", "df"), "feature", ["node"], share=0.001)
+
+
+register("join_salted_hubs", _salted_hubs, f"WITH {sg.graph_ctes('page_links')} SELECT node, feature, count(*) OVER (PARTITION BY feature) AS df FROM inc")
+
+
+def _relabel_both(s, d):
+    """Parts and the parts on the next line of an order: both sides get positions."""
+    li = load(s, d, "lineitem")
+    after = li.select("l_orderkey", (F.col("l_linenumber") - 1).alias("l_linenumber"), F.col("l_partkey").alias("feature"))
+    g = graph.build_graph(li.select("l_orderkey", "l_linenumber", F.col("l_partkey").alias("node")).join(after, ["l_orderkey", "l_linenumber"]).select("node", "feature"))
+    return graph.relabel_both(g, orders.random_order(g)).select("node", "feature")
+
+
+register("relabel_both_next_parts", _relabel_both, f"WITH inc AS (SELECT DISTINCT a.l_partkey AS node, b.l_partkey AS feature FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND b.l_linenumber = a.l_linenumber + 1), nodes AS (SELECT DISTINCT node FROM inc), o AS ({sg.order_sql('random')}) SELECT o.pos AS node, p.pos AS feature FROM inc JOIN o ON o.node = inc.node JOIN o p ON p.node = inc.feature")
+
+
+def _udaf(s, d):
+    g = WORKLOADS["part_supp"](s, d)
+    return graph.relabel(g, orders.identity_order(g)).groupBy("feature").agg(F.round(frames.loggap_udaf("pos"), 6).alias("loggap"))
+
+
+register("udaf_loggap", _udaf, PREFIX + "SELECT feature, round(sum(log2(gap)) / count(*), 6) AS loggap FROM gp GROUP BY 1")
+
+
+def _arrow_rank(s, d):
+    return frames.densify_by_arrow(load(s, d, "pages").select("page_id", "url"), [F.col("url"), F.col("page_id")], "place").select("page_id", "place")
+
+
+register("arrow_local_rank", _arrow_rank, "SELECT page_id, row_number() OVER (ORDER BY url NULLS FIRST, page_id NULLS FIRST) - 1 AS place FROM pages")
+
 # --- aggregates --------------------------------------------------------------------------
 
 _CUBE = "SELECT {keys} count(*) AS incidences, round(sum(log2(gap)), 3) AS bits FROM (SELECT CAST(feature % 3 AS INTEGER) AS a, CASE WHEN pos < 1000 THEN 0 ELSE 1 END AS b, gap FROM gp) t GROUP BY "

@@ -427,12 +427,46 @@ for _w in ("page_links", "hour_users"):
     register(f"run_partial_{_w}", _short_run(_w, local_from_level=2), sg.unrolled(_w, "identity", "face", 1.0, **SHORT))
 
 
+#: A threshold that rises faster with every pass.
+_RISING = lambda number: 0.25 * number * number
+
+for _w in ("page_links", "part_supp"):
+    _once = {"levels": 1, "passes": 4}
+    register(f"run_cooling_function_{_w}", _short_run(_w, cooling=_RISING, **_once), sg.unrolled(_w, "identity", "face", _RISING, **_once))
+    register(f"run_sampled_{_w}", _short_run(_w, pairing="sampled"), sg.unrolled(_w, "identity", "face", 1.0, **SHORT))
+
+
+def _flip_flops(w, passes=4):
+    """Returns to a side left one pass before, in the passes of the first level, without and with cooling."""
+
+    def q(s, d):
+        g = WORKLOADS[w](s, d)
+        incidence = materialise(g.incidence.select("node", "feature"), "incidence")
+        start = materialise(engine.sections_at(orders.identity_order(g), _total(g), 1), "start")
+        rows = []
+        for cooling in (0.0, 1.0):
+            o = engine.Options(estimator="exact", cooling=cooling)
+            states = [start]
+            for number in range(passes):
+                states.append(materialise(level_pass.run_pass(incidence, states[-1], number, o).drop("moved"), "pass"))
+            trace = reduce(DataFrame.unionByName, [level_pass.with_halves(t).select("node", F.lit(i).alias("pass"), "side") for i, t in enumerate(states)])
+            rows.append(measures.flip_flops(trace).select(F.lit(cooling > 0).alias("cooling"), "flip_flops"))
+        return reduce(DataFrame.unionByName, rows)
+
+    return q
+
+
+for _w in ("page_links", "part_supp"):
+    _one = [f"SELECT {str(c > 0).lower()} AS cooling, flip_flops FROM ({sg.flip_flops_sql(_w, 'exact', c, 4)})" for c in (0.0, 1.0)]
+    register(f"flip_flops_{_w}", _flip_flops(_w), " UNION ALL ".join(_one))
+
+
 def _pairing_times(s, d):
     """Sorting against selection, in tasks and distributed: seconds and equal results."""
     g = WORKLOADS["page_links"](s, d)
     start = materialise(orders.length_order(g), "start")
     rows = []
-    for label, pairing, local in (("sort_in_task", "sort", 1), ("select_in_task", "median", 1), ("sort_distributed", "sort", 2), ("select_distributed", "median", 2)):
+    for label, pairing, local in (("sort_in_task", "sort", 1), ("select_in_task", "median", 1), ("select_sampled_in_task", "sampled", 1), ("sort_distributed", "sort", 2), ("select_distributed", "median", 2)):
         r = engine.reorder(g, initial=start, pairing=pairing, local_from_level=local, max_passes=4)
         rows.append(measures.loggap(g, r.ordering).crossJoin(measures.elapsed(r.telemetry)).select(F.lit(label).alias("method"), "loggap", "seconds"))  # one row each
     return reduce(DataFrame.unionByName, rows)
