@@ -13,7 +13,7 @@ from pyspark.sql import types as T
 from ..session import materialise
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def loggap_udaf(pos: pd.Series) -> float:
     """Mean binary logarithm of the gaps of one list of positions, in any order; null without positions."""
     at = np.sort(pos.dropna().to_numpy(np.int64))

@@ -46,6 +46,18 @@ def test_sorting_and_selection_choose_the_same_set():
         assert (kernel.select_left(key, n // 2) == kernel.select_left_sorted(key, n // 2)).all()
 
 
+def test_sampled_selection_chooses_the_same_set():
+    rng = np.random.default_rng(5)
+    for n in (1, 2, 601, 5_000, 40_000):
+        for key in (rng.integers(-(2**40), 2**40, n), rng.integers(-2, 3, n), np.zeros(n, np.int64), np.arange(n), -np.arange(n)):
+            for n1 in {0, 1, n // 2, n - 1, n}:
+                assert (kernel.select_left_sampled(key, n1) == kernel.select_left(key, n1)).all()
+
+
+def test_cooling_may_be_any_function_of_the_pass():
+    assert [kernel.threshold(Options(cooling=c), 3) for c in (0.0, 1.0, 0.5, lambda number: number**2)] == [0, 3, 1.5, 9]
+
+
 def graph_of(lists):
     indptr = np.concatenate([[0], np.cumsum([len(x) for x in lists])])
     return indptr, np.array([f for x in lists for f in x], np.int64)
