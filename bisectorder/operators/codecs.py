@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .graph import BipartiteGraph, gaps, relabel
+from .graph import BipartiteGraph, gap_sums, gaps, relabel
 
 RUN = 128
 #: Rows that a row may copy from, and rows coded together.
@@ -55,17 +55,16 @@ def codec_bits(g: BipartiteGraph, ordering: DataFrame, codec: str) -> DataFrame:
     one = F.count(F.lit(1)).alias("m")
     if codec in ("interpolative", "pef", "reference"):
         return _per_incidence(_list_bits(g, ordering, codec))
-    gp = gaps(g, ordering)
-    x = F.col("gap")
     if codec == "fixed32":
-        return _per_incidence(gp.agg(one, (F.count(F.lit(1)) * 32).alias("b")))
+        return _per_incidence(relabel(g, ordering).agg(one, (F.count(F.lit(1)) * 32).alias("b")))
     simple = {"gamma": gamma_bits, "delta": delta_bits, "vbyte": vbyte_bits}
     if codec in simple:
-        return _per_incidence(gp.agg(one, F.sum(simple[codec](x)).alias("b")))
+        return _per_incidence(gap_sums(g, ordering, simple[codec]))
     if codec == "bytestream":
-        per = gp.groupBy("feature").agg(one, F.sum(bytestream_gap_bytes(x)).alias("bytes"))
+        per = gap_sums(g, ordering, bytestream_gap_bytes).groupBy("feature").agg(F.sum("m").alias("m"), F.sum("b").alias("bytes"))
         return _per_incidence(per.select("m", (8 * (F.col("bytes") + F.ceil(F.col("m") / 4))).alias("b")))
     if codec == "block128":
+        gp, x = gaps(g, ordering), F.col("gap")
         w = Window.partitionBy("feature").orderBy("pos")
         runs = gp.withColumn("run", F.floor((F.row_number().over(w) - 1) / RUN))
         per = runs.groupBy("feature", "run").agg(one, F.max(bit_length(x - 1)).alias("w"), F.sum(vbyte_bits(x)).alias("tail"))

@@ -9,6 +9,9 @@ from pyspark.sql import functions as F
 
 from ..session import materialise
 
+#: Positions of one range of a list; a task sorts no more of a list than this.
+CHUNK = 4_000_000
+
 
 @dataclass(frozen=True)
 class BipartiteGraph:
@@ -115,6 +118,21 @@ def gaps(g: BipartiteGraph, ordering: DataFrame, chunk: int | None = None) -> Da
     return inner.join(ends, ["feature", "c"]).select("feature", "pos", (F.col("pos") - F.coalesce("prev", "before")).alias("gap"))
 
 
+def gap_sums(g: BipartiteGraph, ordering: DataFrame, cost, chunk: int = CHUNK) -> DataFrame:
+    """(feature, c, m, b): entries and summed ``cost`` of the gaps of each list's position ranges.
+
+    Lists are cut by position ranges before they are sorted, so no task holds a long list whole; each range is
+    reduced to one row where it lies, and only those rows meet, to price the gap that leads into a range.
+    """
+    placed = relabel(g, ordering).select("feature", "pos", F.floor(F.col("pos") / chunk).alias("c"))
+    prev = F.lag("pos").over(Window.partitionBy("feature", "c").orderBy("pos"))
+    inner = F.when(F.col("prev").isNotNull(), cost(F.col("pos") - F.col("prev")))
+    ranges = placed.withColumn("prev", prev).groupBy("feature", "c").agg(F.count(F.lit(1)).alias("m"), F.min("pos").alias("first"), F.max("pos").alias("last"), F.sum(inner).alias("inner"))
+    before = F.coalesce(F.lag("last").over(Window.partitionBy("feature").orderBy("c")), F.lit(-1).cast("long"))
+    led = ranges.withColumn("gap", F.col("first") - before)
+    return led.select("feature", "c", "m", (F.coalesce("inner", F.lit(0)) + cost(F.col("gap"))).alias("b"))
+
+
 def gap_array(positions: Column) -> Column:
     """Gaps of an ascending array of positions."""
     return F.zip_with(positions, F.concat(F.array(F.lit(-1).cast("long")), F.slice(positions, 1, F.greatest(F.size(positions) - 1, F.lit(0)))), lambda a, b: a - b)

@@ -6,18 +6,18 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .gains import list_bits
-from .graph import BipartiteGraph, feature_table, gaps
+from .graph import CHUNK, BipartiteGraph, feature_table, gap_sums
 
 
-def loggap(g: BipartiteGraph, ordering: DataFrame, chunk: int | None = None) -> DataFrame:
+def loggap(g: BipartiteGraph, ordering: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """One row: incidences, bits, loggap (mean binary logarithm of all gaps)."""
-    bits = F.sum(F.log2("gap"))
-    return gaps(g, ordering, chunk).agg(F.count(F.lit(1)).alias("incidences"), F.round(bits, 3).alias("bits"), F.round(bits / F.count(F.lit(1)), 6).alias("loggap"))
+    bits, m = F.sum("b"), F.sum("m")
+    return gap_sums(g, ordering, F.log2, chunk).agg(F.coalesce(m, F.lit(0)).alias("incidences"), F.round(bits, 3).alias("bits"), F.round(bits / m, 6).alias("loggap"))
 
 
-def loggap_by(g: BipartiteGraph, ordering: DataFrame, by: str = "feature") -> DataFrame:
+def loggap_by(g: BipartiteGraph, ordering: DataFrame, by: str = "feature", chunk: int = CHUNK) -> DataFrame:
     """loggap per feature, or per power-of-two class of list lengths."""
-    per = gaps(g, ordering).groupBy("feature").agg(F.count(F.lit(1)).alias("df"), F.sum(F.log2("gap")).alias("b"))
+    per = gap_sums(g, ordering, F.log2, chunk).groupBy("feature").agg(F.sum("m").alias("df"), F.sum("b").alias("b"))
     if by == "feature":
         return per.select("feature", "df", F.round(F.col("b") / F.col("df"), 6).alias("loggap"))
     return per.groupBy(F.floor(F.log2("df")).alias("bucket")).agg(F.sum("df").alias("incidences"), F.round(F.sum("b") / F.sum("df"), 6).alias("loggap"))

@@ -1,4 +1,4 @@
-"""Salted joins, Arrow ranks, grouped loggap, late rows of streams."""
+"""Salted joins, Arrow ranks, grouped loggap, measures by position ranges, late rows of streams."""
 
 import math
 
@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from bisectorder.functions import frames
-from bisectorder.operators import skew
+from bisectorder.operators import codecs, graph, measures, skew
 from bisectorder.streaming import incidences as st
 
 
@@ -54,6 +54,23 @@ def test_grouped_loggap(spark):
     assert got["a"] == pytest.approx((0 + 1 + math.log2(3)) / 3) and got["b"] == 3.0 and got["c"] is None
 
 
+@pytest.mark.parametrize("chunk", [1, 7, 64, 10**6])
+def test_measures_do_not_depend_on_the_ranges_of_positions(spark, chunk):
+    lists = {"hub": list(range(0, 400, 3)), "one": [399], "first": [0], "ends": [0, 399], "mixed": [5, 6, 7, 200, 201]}
+    g = graph.build_graph(spark.createDataFrame([(p, f) for f, ps in lists.items() for p in ps], "node long, feature string"))
+    same = spark.range(400).select(F.col("id").alias("node"), F.col("id").alias("pos"))
+    gaps = {f: [b - a for a, b in zip([-1, *ps], ps, strict=False)] for f, ps in lists.items()}
+    every = [x for xs in gaps.values() for x in xs]
+    got = measures.loggap(g, same, chunk).first()
+    assert got["incidences"] == len(every) and got["loggap"] == pytest.approx(sum(map(math.log2, every)) / len(every), abs=1e-6)
+    per = {r["feature"]: (r["df"], r["loggap"]) for r in measures.loggap_by(g, same, chunk=chunk).collect()}
+    assert per == {f: (len(xs), pytest.approx(sum(map(math.log2, xs)) / len(xs), abs=1e-6)) for f, xs in gaps.items()}
+    cost = {"gamma": lambda x: 2 * x.bit_length() - 1, "vbyte": lambda x: 8 * max(1, -(-(x - 1).bit_length() // 7))}
+    for codec, bits in cost.items():
+        made = graph.gap_sums(g, same, {"gamma": codecs.gamma_bits, "vbyte": codecs.vbyte_bits}[codec], chunk).agg(F.sum("b")).first()[0]
+        assert made == sum(map(bits, every))
+
+
 def test_rows_behind_the_watermark_are_reported(spark, tmp_path):
     """A day's rows, then a row of the day before: it is dropped and counted."""
     for i, hour in enumerate((30, 60, 1)):
