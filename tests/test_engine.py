@@ -121,3 +121,17 @@ def test_no_registered_run_forces_one_task(spark, sf, monkeypatch):
         with pytest.raises(StopIteration):
             workloads.QUERIES[name](spark, sf)
     assert len(asked) == len(names) and set(asked) == {"auto", 9}
+
+
+def test_graphs_that_fit_a_task_need_no_passes_over_shuffles():
+    assert engine.hand_over_level(3_600_000, 6, 1) == 1 and engine.hand_over_level(36_000_000, 6, 2) == 2
+    assert engine.hand_over_level(100_000_000, 6, 1) == 4
+
+
+def test_two_rounds_of_tasks_end_as_one(spark, links, monkeypatch):
+    one = engine.reorder(links, min_size=2)
+    monkeypatch.setattr(engine, "TINY", 0)
+    two = engine.reorder(links, min_size=2)
+    assert as_dict(two.ordering) == as_dict(one.ordering)
+    key = lambda r: sorted(tuple(x)[1:6] for x in r.telemetry.collect())
+    assert key(two) == key(one) and max(k[0] for k in key(two)) > 5

@@ -176,3 +176,23 @@ def test_codecs_round_trip_and_sizes():
         assert codecs.pef_bits(p, u, "opt") <= codecs.pef_bits(p, u, "uniform") + 600
     assert codecs.part_bits(7, 7) == 0
     assert codecs.copied_bits([[1, 2, 3], [1, 2, 3]])[1] < codecs.copied_bits([[1, 2, 3], [7, 90, 400]])[1]
+
+
+@pytest.mark.parametrize("pairing,placement,e", [("median", "slot", "face"), ("sort", "strength", "exact"), ("sampled", "slot", "linear")])
+def test_sections_worked_on_together_end_as_those_alone(monkeypatch, pairing, placement, e):
+    rng = random.Random(13)
+    n = 150
+    lists = [sorted({min(29, int(rng.paretovariate(0.7))) for _ in range(rng.randint(0, 9))}) for _ in range(n)]
+    o = Options(estimator=e, pairing=pairing, placement=placement, min_size=3)
+    want, log = kernel.bisect_section(np.arange(n), *graph_of(lists), 5, n, o)
+    top, _, left = kernel.bisect(np.arange(n), *graph_of(lists), 5, n, o, 1, 4)
+    assert sorted(left["n"]) == [18] * 2 + [19] * 6
+    again = []
+    for lo, k in sorted(zip(left["lo"], left["n"], strict=True)):
+        nodes = top[lo - 5 : lo - 5 + k]
+        again += kernel.bisect_section(nodes, *graph_of([lists[i] for i in nodes]), lo, n, o, 4)[0].tolist()
+    assert again == want.tolist()
+    monkeypatch.setattr(kernel, "SWEEP", 20)
+    monkeypatch.setattr(kernel, "BATCH", 60)
+    cut, log_cut = kernel.bisect_section(np.arange(n), *graph_of(lists), 5, n, o)
+    assert cut.tolist() == want.tolist() and sorted(t[1:6] for t in log) == sorted(t[1:6] for t in log_cut)
