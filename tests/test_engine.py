@@ -3,6 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+import __spark_entry__
 from bisectorder.operators import engine, graph, level_pass, measures, orders
 from bisectorder.plans import workloads
 from bisectorder.sources import indexfile
@@ -131,7 +132,24 @@ def test_graphs_that_fit_a_task_need_no_passes_over_shuffles():
 def test_two_rounds_of_tasks_end_as_one(spark, links, monkeypatch):
     one = engine.reorder(links, min_size=2)
     monkeypatch.setattr(engine, "TINY", 0)
+    monkeypatch.setattr(engine, "SPREAD", 1)  # the second round begins at the third level
     two = engine.reorder(links, min_size=2)
     assert as_dict(two.ordering) == as_dict(one.ordering)
     key = lambda r: sorted(tuple(x)[1:6] for x in r.telemetry.collect())
-    assert key(two) == key(one) and max(k[0] for k in key(two)) > 5
+    assert key(two) == key(one) and max(k[0] for k in key(two)) > 3
+
+
+@pytest.mark.parametrize("name", ["udtf_section_tree", "estimator_table", "fig_selection_example", "capacity_model", "sql_functions"])
+def test_query_follows_its_table_and_equals_its_sql(spark, name):
+    import duckdb
+
+    seen = []
+    for sf in ("/root/testdata/sf0.001", "/root/testdata/sf0.01"):
+        df = __spark_entry__.queries()[name](spark, sf)
+        con = duckdb.connect()
+        for t in ("documents", "lineitem", "part", "customer"):
+            con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
+        want = con.execute(f"SELECT {', '.join(df.columns)} FROM ({__spark_entry__.oracle_sql()[name]}) q").fetchall()
+        seen.append(sorted(tuple(r) for r in df.collect()))
+        assert seen[-1] == sorted(want)
+    assert seen[0] != seen[1]
