@@ -2,6 +2,8 @@
 
 import math
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -79,3 +81,22 @@ def test_rows_behind_the_watermark_are_reported(spark, tmp_path):
     q = st.dedup_stream(src).writeStream.format("noop").option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
     q.awaitTermination()
     assert st.late_rows(q) == 1
+
+
+@pytest.mark.parametrize("block", [1, 3, 4096])
+def test_meetings_are_those_of_the_plain_join_and_no_pair_is_shuffled(spark, monkeypatch, block):
+    from bisectorder.operators import meetings
+
+    monkeypatch.setattr(meetings, "BLOCK", block)
+    monkeypatch.setattr(meetings, "PAIRS", 5)
+    rng = random.Random(4)
+    rows = [(rng.choice([None, *range(-4, 9)]), rng.choice([None, *range(60)])) for _ in range(150)]
+    got = meetings.meetings(spark.createDataFrame(rows, "user_id long, t long"), 4)
+    want = {}
+    for u, a in rows:
+        for v, b in rows:
+            if None not in (u, v, a, b) and u < v and abs(a - b) <= 4:
+                want[u, v] = want.get((u, v), 0) + 1
+    assert sorted(map(tuple, got.collect())) == sorted((*k, n) for k, n in want.items())
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "Aggregate" not in plan and "Join" not in plan and plan.count("REPARTITION_BY_NUM") <= 2
