@@ -7,7 +7,7 @@ import random
 import numpy as np
 import pytest
 
-from bisectorder.operators import codecs, kernel
+from bisectorder.operators import codecs, gains, kernel
 from bisectorder.operators.gains import np_fixed, np_gain
 from bisectorder.operators.kernel import Options
 
@@ -196,3 +196,26 @@ def test_sections_worked_on_together_end_as_those_alone(monkeypatch, pairing, pl
     monkeypatch.setattr(kernel, "BATCH", 60)
     cut, log_cut = kernel.bisect_section(np.arange(n), *graph_of(lists), 5, n, o)
     assert cut.tolist() == want.tolist() and sorted(t[1:6] for t in log) == sorted(t[1:6] for t in log_cut)
+
+
+def test_memo_of_inside_logarithms_is_the_formula():
+    x = np.concatenate([np.arange(5000), [10**6, 10**9]])
+    assert (gains.np_inside(x) == gains._inside(x)).all() and (gains.np_inside(x[:50]) == gains._inside(x[:50])).all()
+
+
+@pytest.mark.parametrize("e", ["exact", "linear", "face"])
+def test_values_are_computed_for_changed_features_only_and_numbers_may_be_narrow(monkeypatch, e):
+    rng = np.random.default_rng(5)
+    sizes = rng.integers(0, 12, 300)
+    ptr = np.concatenate([[0], np.cumsum(sizes)])
+    feats = np.concatenate([rng.choice(60, k, replace=False) for k in sizes])
+    asked = []
+    values = kernel._values
+    monkeypatch.setattr(kernel, "_values", lambda o, df, r, m1, m2: asked.append(len(df)) or values(o, df, r, m1, m2))
+    o = Options(e, "sort", 1.0, min_size=4)
+    order, log, _ = kernel.bisect(np.arange(300), ptr, feats, 0, 300, o)
+    assert 0 < min(asked) < max(asked)
+    monkeypatch.setattr(kernel, "WIDE", 0)
+    narrow, log2, _ = kernel.bisect(np.arange(300), ptr, feats, 0, 300, o)
+    columns = ["level", "lo", "n", "pass", "moved"]
+    assert (order == narrow).all() and (log[columns] == log2[columns]).all(axis=None)
