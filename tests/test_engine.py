@@ -7,7 +7,7 @@ import __spark_entry__
 from bisectorder.operators import engine, graph, level_pass, measures, orders
 from bisectorder.plans import workloads
 from bisectorder.sources import indexfile
-from bisectorder.sources.tables import WORKLOADS
+from bisectorder.sources.tables import WORKLOADS, held
 
 
 def as_dict(ordering):
@@ -153,3 +153,48 @@ def test_query_follows_its_table_and_equals_its_sql(spark, name):
         seen.append(sorted(tuple(r) for r in df.collect()))
         assert seen[-1] == sorted(want)
     assert seen[0] != seen[1]
+
+
+def held_pairs(g):
+    return sorted((r["node"], r["feature"]) for r in g.incidence.collect())
+
+
+def test_held_text_graph_is_the_graph_without_weights(spark, tmp_path):
+    rows = [(1, "Ab ab cd", "s"), (1, "cd ef", "s"), (2, None, "s"), (3, "", "t"), (4, "ef ef", "t"), (None, "zz", "t")]
+    spark.createDataFrame(rows, "doc_id long, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    g, plain = held(spark, str(tmp_path), "doc_terms"), WORKLOADS["doc_terms"](spark, str(tmp_path))
+    assert held_pairs(g) == sorted((r["node"], r["x"]) for r in plain.incidence.select("node", F.xxhash64("feature").alias("x")).collect())
+    assert sorted(g.nodes.collect()) == sorted(plain.nodes.collect())
+    kept, want = graph.filter_features(g, 2, 0.5), graph.filter_features(plain, 2, 0.5)
+    assert held_pairs(kept) == sorted((r["node"], r["x"]) for r in want.incidence.select("node", F.xxhash64("feature").alias("x")).collect()) and held_pairs(kept)
+
+
+@pytest.mark.parametrize("w", ["page_terms", "part_supp"])
+def test_held_graph_has_the_loggap_and_order_of_the_plain_one(spark, sf, monkeypatch, w):
+    g, plain = held(spark, sf, w), WORKLOADS[w](spark, sf)
+    start = orders.random_order(plain)
+    monkeypatch.setattr(graph, "RUN", 500)  # many runs a task
+    assert measures.loggap(g, start).first() == measures.loggap(plain, start).first()
+    for name in ("final", "reference"):
+        changes = {"max_passes": 3, "initial": start, "local_from_level": 1}
+        assert as_dict(engine.reorder_preset(g, name, **changes).ordering) == as_dict(engine.reorder_preset(plain, name, **changes).ordering)
+
+
+def test_runs_on_a_held_graph_write_no_incidences_again(spark, links, monkeypatch):
+    g, labels = graph.hold(links), []
+    write = engine.materialise
+    monkeypatch.setattr(engine, "materialise", lambda df, label="state": labels.append(label) or write(df, label))
+    engine.reorder(g, orders.length_order(g), local_from_level=1)
+    assert not {"incidence", "forward"} & set(labels)
+
+
+def test_loggap_of_a_held_graph_shuffles_lists_not_incidences(spark, sf):
+    g = held(spark, sf, "page_terms")
+    plan = measures.loggap(g, orders.key_order(g))._jdf.queryExecution().executedPlan().toString()
+    assert "Generate explode" not in plan and "MapInArrow" in plan
+
+
+def test_empty_held_graph(spark):
+    g = graph.hold(graph.build_graph(spark.createDataFrame([], "node long, feature string")))
+    r = measures.loggap(g, orders.key_order(g)).first()
+    assert r["incidences"] == 0 and r["loggap"] is None
