@@ -198,3 +198,44 @@ def test_empty_held_graph(spark):
     g = graph.hold(graph.build_graph(spark.createDataFrame([], "node long, feature string")))
     r = measures.loggap(g, orders.key_order(g)).first()
     assert r["incidences"] == 0 and r["loggap"] is None
+
+
+def plans_written(monkeypatch, module):
+    """Texts of the plans that ``module`` writes from now on."""
+    plans, write = [], module.materialise
+    monkeypatch.setattr(module, "materialise", lambda df, label="state": plans.append(df._jdf.queryExecution().executedPlan().toString()) or write(df, label))
+    return plans
+
+
+@pytest.mark.parametrize("keep", [True, False])
+def test_filter_of_a_held_graph_shuffles_lists_not_incidences(spark, sf, monkeypatch, keep):
+    g, plain = held(spark, sf, "cust_parts"), WORKLOADS["cust_parts"](spark, sf)
+    plans = plans_written(monkeypatch, graph)
+    kept, want = graph.filter_features(g, 28, 0.5, keep), graph.filter_features(plain, 28, 0.5, keep)
+    assert plans and not any("Generate explode" in p for p in plans)
+    assert held_pairs(kept) == held_pairs(want) and 0 < len(held_pairs(kept)) < len(held_pairs(g))
+    assert kept.forward.where("size(feats) = 0").count() == 0
+
+
+def test_features_counted_in_several_runs_of_a_part_are_kept_once(spark, monkeypatch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(graph, "RUN", 3)
+    batches = [pa.RecordBatch.from_arrays([pa.array(p, pa.int32()), pa.array(f, pa.list_(pa.int64()))], names=["part", "feats"]) for p, f in (([0, 0, 0], [[1, 2], [], [1, 3]]), ([0, 1], [[1], [2, 9]]), ([], []))]
+    counts = [tuple(r.values()) for b in graph._part_counts(batches) for r in b.to_pylist()]
+    assert sorted(counts) == [(0, 1, 1), (0, 1, 2), (0, 2, 1), (0, 3, 1), (1, 2, 1), (1, 9, 1)]
+    forward = spark.createDataFrame([(5, [1, 2, 3], 0), (6, [3], 0), (7, [2, 9], 1), (8, [], 1)], "node long, feats array<long>, part int")
+    kept = spark.createDataFrame([(0, 1), (0, 1), (0, 2), (1, 2)], "part int, feature long")
+    assert sorted((r["node"], sorted(r["feats"])) for r in graph._within(forward, kept).collect()) == [(5, [1, 2]), (7, [2])]
+
+
+def test_degrees_and_size_of_a_held_graph_come_from_its_lists(spark, sf, links):
+    g = graph.hold(links)
+    assert "Generate explode" not in graph.degrees(g)._jdf.queryExecution().executedPlan().toString()
+    assert as_dict(orders.length_order(g)) == as_dict(orders.length_order(links)) and graph.entries(g.forward) == links.incidence.count()
+
+
+def test_lists_of_single_rows_are_not_shuffled(spark, sf, monkeypatch):
+    plans = plans_written(monkeypatch, graph)
+    held(spark, sf, "doc_terms")
+    assert len(plans) == 1 and "collect_list" not in plans[0] and "Exchange" not in plans[0]
