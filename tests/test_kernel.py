@@ -219,3 +219,29 @@ def test_values_are_computed_for_changed_features_only_and_numbers_may_be_narrow
     narrow, log2, _ = kernel.bisect(np.arange(300), ptr, feats, 0, 300, o)
     columns = ["level", "lo", "n", "pass", "moved"]
     assert (order == narrow).all() and (log[columns] == log2[columns]).all(axis=None)
+
+
+@pytest.mark.parametrize("e", ["exact", "linear", "face"])
+def test_values_from_tables_are_those_of_the_formula(e):
+    rng = np.random.default_rng(11)
+    for n in (np.array([2, 3]), np.array([100, 101]), np.array([20001])):
+        df = rng.integers(0, 5000, 3000)
+        r, kind = rng.integers(0, df + 1), rng.integers(0, len(n), 3000)
+        tables = kernel._tables(Options(e), df, n)
+        got = kernel._values(Options(e), df, r, tables, kind * (len(tables[0]) // len(n)))
+        n1, n2 = (n // 2)[kind], (n - n // 2)[kind]
+        want = [np_fixed(np_gain(e, df - r, n1, r, n2)), np_fixed(-np_gain(e, r, n2, df - r, n1))]
+        assert len(got) == (1 if e == "face" else 2)
+        for a, b in zip(got, want, strict=False):
+            assert a.tolist() == b.tolist()
+
+
+def test_features_of_a_section_lie_side_by_side_and_frequent_ones_first():
+    lists = [[0, 1, 2, 9], [1, 2, 9], [0, 2, 9], [2, 1, 9], [2, 7, 9], [0, 7, 9]]
+    ptr, ids = graph_of(lists)
+    b = kernel.Batch(np.arange(6), np.diff(ptr), np.zeros(6, np.int64), ids, np.array([0]), np.array([6]))
+    b, df = kernel.without_singles(b, ranked=True)
+    assert df.tolist() == [6, 5, 3, 3, 2] and (np.diff(df) <= 0).all()
+    b, df = kernel.without_singles(b.halved())
+    left, right = b.ids[: b.sizes[:3].sum()], b.ids[b.sizes[:3].sum() :]
+    assert left.max() < right.min()
