@@ -239,3 +239,27 @@ def test_lists_of_single_rows_are_not_shuffled(spark, sf, monkeypatch):
     plans = plans_written(monkeypatch, graph)
     held(spark, sf, "doc_terms")
     assert len(plans) == 1 and "collect_list" not in plans[0] and "Exchange" not in plans[0]
+
+
+def test_large_graphs_get_more_rounds_of_tasks(spark, links, monkeypatch):
+    assert engine.stops(1, 6, 10**6) == [None] and engine.stops(6, 6, 10**7) == [None]
+    assert engine.stops(1, 6, 4 * 10**6) == [6, None]
+    assert engine.stops(1, 6, 10**7) == [2, 4, 7, None] and engine.stops(3, 6, 10**7) == [4, 6, None]
+    one = engine.reorder(links, min_size=2)
+    monkeypatch.setattr(engine, "TINY", 0)
+    monkeypatch.setattr(engine, "STAGED", 0)
+    for g in (links, graph.hold(links)):
+        many = engine.reorder(g, min_size=2)
+        assert as_dict(many.ordering) == as_dict(one.ordering)
+        key = lambda r: sorted(tuple(x)[1:6] for x in r.telemetry.collect())
+        assert key(many) == key(one) and max(k[0] for k in key(many)) > 4
+
+
+def test_nodes_and_incidences_of_a_held_graph_are_counted_once(spark, links, monkeypatch):
+    g, counted = graph.hold(links), []
+    count = graph.entries
+    for module in (graph, engine):
+        monkeypatch.setattr(module, "entries", lambda f: counted.append(f) or count(f))
+    for _ in range(2):
+        engine.reorder(g, orders.length_order(g))
+    assert len(counted) == 1
