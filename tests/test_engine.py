@@ -263,3 +263,15 @@ def test_nodes_and_incidences_of_a_held_graph_are_counted_once(spark, links, mon
     for _ in range(2):
         engine.reorder(g, orders.length_order(g))
     assert len(counted) == 1
+
+
+def test_lists_of_a_held_graph_are_shuffled_once_a_round(spark, links, monkeypatch):
+    g = graph.hold(graph.BipartiteGraph(links.incidence.where("node % 3 > 0"), links.nodes))  # a third of the nodes have no list
+    start = orders.length_order(g)
+    few, bits = as_dict(engine.reorder(g, start, min_size=2).ordering), measures.loggap(g, start).first()
+    plans = plans_written(monkeypatch, engine)
+    engine.reorder(g, start, min_size=2)
+    assert plans and all("SortMergeJoin" not in p and "hashpartitioning(node" not in p for p in plans)
+    for module in (graph, engine):
+        monkeypatch.setattr(module, "FEW_NODES", 0)
+    assert as_dict(engine.reorder(g, start, min_size=2).ordering) == few and measures.loggap(g, start).first() == bits
